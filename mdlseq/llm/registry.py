@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from mdlseq.llm import sharding
+from mdlseq.llm import sharding, simhash
 
 QUERIES = {
     "op1_hilbert_sharding": sharding.op1_hilbert_sharding,
+    "op9_simhash_pigeonring": simhash.op9_simhash_pigeonring,
 }
 
 ORACLES = {

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from mdlseq.llm import sharding, simhash
+from mdlseq.llm import packing, sharding, simhash, tokens
 
 QUERIES = {
     "op1_hilbert_sharding": sharding.op1_hilbert_sharding,
+    "op8_power_of_two_packing": packing.op8_power_of_two_packing,
     "op9_simhash_pigeonring": simhash.op9_simhash_pigeonring,
+    "op10_token_counts": tokens.op10_token_counts,
 }
 
 ORACLES = {

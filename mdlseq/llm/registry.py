@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from mdlseq.llm import packing, sharding, simhash, tokens
+from mdlseq.llm import packing, secrets, sharding, simhash, tokens, urls
 
 QUERIES = {
     "op1_hilbert_sharding": sharding.op1_hilbert_sharding,
+    "op6_recursive_secret_scan": secrets.op6_recursive_secret_scan,
+    "op7_url_language_model": urls.op7_url_language_model,
     "op8_power_of_two_packing": packing.op8_power_of_two_packing,
     "op9_simhash_pigeonring": simhash.op9_simhash_pigeonring,
     "op10_token_counts": tokens.op10_token_counts,

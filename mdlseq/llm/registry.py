@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from mdlseq.llm import packing, secrets, sharding, simhash, tokens, urls
+from mdlseq.llm import packing, secrets, sharding, simhash, tokens, toxicity, urls
 
 QUERIES = {
     "op1_hilbert_sharding": sharding.op1_hilbert_sharding,
+    "op5_toxicity_field": toxicity.op5_toxicity_field,
     "op6_recursive_secret_scan": secrets.op6_recursive_secret_scan,
     "op7_url_language_model": urls.op7_url_language_model,
     "op8_power_of_two_packing": packing.op8_power_of_two_packing,

@@ -87,8 +87,8 @@ def redundant_candidates(cands: DataFrame, ep: DataFrame, key: str = "seq_key")
 def powerset_candidates(ep: DataFrame, max_len: int = 16, key: str = "seq_key") -> DataFrame:
     """(key, symbols, n_ep): all subsets of all window sets, the choice that grows as two to the length."""
     sets = initial_candidates(ep, key).where(F.size("symbols") <= max_len)
-    masks = sets.withColumn("m", F.explode(F.sequence(F.lit(1), F.shiftleft(F.lit(1), F.size("symbols")) - 1)))
-    chosen = F.filter("symbols", lambda s, i: F.call_function("bit_get", F.col("m"), i) == 1)
+    masks = sets.withColumn("m", F.explode(F.expr("sequence(1, shiftleft(1, size(symbols)) - 1)")))
+    chosen = F.expr("filter(symbols, (s, i) -> bit_get(m, i) = 1)")
     return masks.select(key, chosen.alias("symbols"), "n_ep").groupBy(key, "symbols").agg(F.sum("n_ep").alias("n_ep"))
 
 

@@ -1,6 +1,8 @@
-"""Names of the queries and their DuckDB counterparts (filled by the query modules)."""
+"""Names of the queries and their DuckDB counterparts; the query modules fill both."""
 
 from __future__ import annotations
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
+
+from mdlseq.plans import core_queries  # noqa: E402, F401

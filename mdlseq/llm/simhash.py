@@ -179,15 +179,68 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     raise RuntimeError(f"components did not settle in {rounds} rounds")
 
 
+def forest_of_buckets(starts: np.ndarray, ends: np.ndarray, near_pairs, of_bucket, small: int = 64) -> tuple[np.ndarray, np.ndarray]:
+    """(member, root) over many buckets of sorted rows at once; ``starts`` and ``ends`` bound the buckets.
+
+    In buckets of up to ``small`` rows, row i meets row i + 1 in all of them at once, then row i + 2, and so
+    on; ``near_pairs(i, j)`` says which pairs are links.  ``of_bucket(slice)`` gives the forest of a larger one.
+    """
+    sizes = ends - starts
+    n, size = int(ends[-1]) if len(ends) else 0, np.repeat(sizes, sizes)
+    place = np.arange(n) - np.repeat(starts, sizes)
+    a, b = [np.zeros(0, dtype=np.int64)], [np.zeros(0, dtype=np.int64)]
+    for step in range(1, small):
+        i = np.nonzero((size <= small) & (place + step < size))[0]
+        if not len(i):
+            break
+        hit = i[near_pairs(i, i + step)]
+        a.append(hit)
+        b.append(hit + step)
+    roots = roots_of(n, np.concatenate(a), np.concatenate(b))
+    member = np.nonzero(roots != np.arange(n))[0]
+    members, tops = [member], [roots[member]]
+    for k in np.nonzero(sizes > small)[0]:
+        member, root = of_bucket(slice(starts[k], ends[k]))
+        members.append(member + starts[k])
+        tops.append(root + starts[k])
+    return np.concatenate(members), np.concatenate(tops)
+
+
+def whole_buckets(frames: Iterator[pd.DataFrame], keys: list[str]) -> Iterator[tuple[pd.DataFrame, np.ndarray, np.ndarray]]:
+    """Batches of sorted rows, cut so that no bucket is in two of them, with the bounds of the buckets."""
+    rest = None
+    for frame in frames:
+        frame = frame if rest is None else pd.concat([rest, frame], ignore_index=True)
+        if frame.empty:
+            continue
+        cuts = np.concatenate([[0], np.nonzero((np.diff(frame[keys].to_numpy(), axis=0) != 0).any(axis=1))[0] + 1])
+        if len(cuts) > 1:
+            yield frame.iloc[: cuts[-1]], cuts[:-1], cuts[1:]
+        rest = frame.iloc[cuts[-1] :]
+    if rest is not None and len(rest):
+        yield rest, np.array([0]), np.array([len(rest)])
+
+
 def _bucket_edges(limit: int, bounds: list[tuple[int, int]]):
-    def of_bucket(frame: pd.DataFrame) -> pd.DataFrame:
-        prints, start = frame["print"].to_numpy().view(np.uint64), int(frame["start"].iloc[0])
-        order = np.argsort(prints.view(np.int64))
-        prints = prints[order]
-        member, root = forest_of_bucket(len(prints), lambda i, j: chain_mask(prints[i, None] ^ prints[None, j], start, bounds, limit), 1024)
-        return pd.DataFrame({"a": prints[member].view(np.int64), "b": prints[root].view(np.int64)})
+    def of_partition(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame, starts, ends in whole_buckets(frames, ["start", "key"]):
+            prints, ring = frame["print"].to_numpy().view(np.uint64), frame["start"].to_numpy()
+
+            def near_pairs(i, j, prints=prints, ring=ring):
+                xor, keep = prints[i] ^ prints[j], np.zeros(len(i), dtype=bool)
+                for start in range(len(bounds)):
+                    own = ring[i] == start
+                    keep[own] = chain_mask(xor[own], start, bounds, limit)
+                return keep
+
+            def of_bucket(rows, prints=prints, ring=ring):
+                own, start = prints[rows], int(ring[rows][0])
+                return forest_of_bucket(len(own), lambda i, j: chain_mask(own[i, None] ^ own[None, j], start, bounds, limit), 1024)
 
-    return of_bucket
+            member, root = forest_of_buckets(starts, ends, near_pairs, of_bucket)
+            yield pd.DataFrame({"a": prints[member].view(np.int64), "b": prints[root].view(np.int64)})
+
+    return of_partition
 
 
 def pigeonring_edges(prints: DataFrame, limit: int, segments: int, bucket_rows: int = 8192) -> DataFrame:
@@ -211,7 +264,7 @@ def pigeonring_edges(prints: DataFrame, limit: int, segments: int, bucket_rows:
         crowded = rows.groupBy("start", "key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > bucket_rows).drop("n")
         last = level == segments or crowded.isEmpty()
         calm = rows if last else rows.join(crowded, ["start", "key"], "left_anti")
-        edges = calm.groupBy("start", "key").applyInPandas(find, schema)
+        edges = calm.repartition("start", "key").sortWithinPartitions("start", "key").mapInPandas(find, schema)
         found = edges if found is None else found.union(edges)
         if last:
             return found
@@ -263,46 +316,24 @@ def _wide_edges(words: int, limit: int, crowd: int = 2048):
     def near(a: np.ndarray, b: np.ndarray) -> np.ndarray:
         return np.bitwise_count(a ^ b).sum(axis=-1, dtype=np.int64) <= limit
 
-    def of_bucket(ids: np.ndarray, prints: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        order = np.argsort(ids, kind="stable")
-        ids, prints = ids[order], prints[order]
-        if len(ids) <= crowd:
-            member, root = forest_of_bucket(len(ids), lambda i, j: near(prints[i, None], prints[None, j]), 256)
-            return ids[member], ids[root]
-        a, b, left = [], [], np.arange(len(ids))
-        while len(left):  # the smallest id left leads, and takes all that are near to it
+    def of_bucket(prints: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        if len(prints) <= crowd:
+            return forest_of_bucket(len(prints), lambda i, j: near(prints[i, None], prints[None, j]), 256)
+        a, b, left = [], [], np.arange(len(prints))
+        while len(left):  # the first row left leads, and takes all that are near to it
             close = near(prints[left], prints[left[0]])
-            a.append(ids[left[close][1:]])
-            b.append(np.full(close.sum() - 1, ids[left[0]]))
-            left = left[~close] if close[0] else left[1:]
+            close[0] = True
+            a.append(left[close][1:])
+            b.append(np.full(close.sum() - 1, left[0]))
+            left = left[~close]
         return np.concatenate(a), np.concatenate(b)
 
     def of_partition(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        rest = None
-        for frame in frames:
-            frame = frame if rest is None else pd.concat([rest, frame], ignore_index=True)
-            bucket = frame["bucket"].to_numpy()
-            cuts = np.concatenate([[0], np.nonzero(np.diff(bucket))[0] + 1])
-            yield of_buckets(frame, cuts[:-1], cuts[1:])
-            rest = frame.iloc[cuts[-1] :]
-        if rest is not None:
-            yield of_buckets(rest, np.array([0]), np.array([len(rest)]))
-
-    def of_buckets(frame: pd.DataFrame, starts: np.ndarray, ends: np.ndarray) -> pd.DataFrame:
-        ids, raw = frame["id"].to_numpy(), frame["print"].to_numpy()
-        prints = np.frombuffer(b"".join(raw), dtype=np.uint64).reshape(-1, words)
-        a, b = [np.zeros(0, dtype=np.int64)], [np.zeros(0, dtype=np.int64)]
-        twos = starts[ends - starts == 2]
-        if len(twos):
-            hit = twos[near(prints[twos], prints[twos + 1])]
-            a.append(np.maximum(ids[hit], ids[hit + 1]))
-            b.append(np.minimum(ids[hit], ids[hit + 1]))
-        for s, e in zip(starts, ends, strict=True):
-            if e - s > 2:
-                x, y = of_bucket(ids[s:e], prints[s:e])
-                a.append(x)
-                b.append(y)
-        return pd.DataFrame({"a": np.concatenate(a), "b": np.concatenate(b)})
+        for frame, starts, ends in whole_buckets(frames, ["bucket"]):
+            ids = frame["id"].to_numpy()
+            prints = np.frombuffer(b"".join(frame["print"]), dtype=np.uint64).reshape(-1, words)
+            member, root = forest_of_buckets(starts, ends, lambda i, j, p=prints: near(p[i], p[j]), lambda rows, p=prints: of_bucket(p[rows]))
+            yield pd.DataFrame({"a": ids[member], "b": ids[root]})
 
     return of_partition
 

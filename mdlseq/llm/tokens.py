@@ -14,7 +14,6 @@ import struct
 from collections.abc import Iterator
 from pathlib import Path
 
-import numpy as np
 import pandas as pd
 from mdlseq import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
@@ -23,25 +22,32 @@ from pyspark.sql.functions import pandas_udf
 
 from mdlseq.llm.common import table, text_or_empty
 
-KEPT = 400_000
+KEPT = 150_000
 BATCH_BYTES = 4_000_000
 SPACE = "▁"
 _MODELS: dict = {}
 
 
 class ChunkCache(dict):
-    """What ``encode`` gives for each chunk seen; emptied when it holds ``KEPT`` chunks."""
+    """What ``encode`` gives for each chunk, in two generations of ``KEPT`` chunks: frequent ones stay."""
 
     def __init__(self, encode):
         super().__init__()
-        self.encode = encode
-
-    def learn(self, chunks: set[str]) -> None:
-        new = [c for c in chunks if c not in self]
-        if len(self) + len(new) > KEPT:
+        self.encode, self.old = encode, {}
+
+    def __missing__(self, chunk: str):
+        found = self.old.get(chunk)
+        if found is None:
+            found = self.encode(chunk)
+        if len(self) >= KEPT:
+            self.old = dict(self)
             self.clear()
-            new = list(chunks)
-        self.update(zip(new, self.encode(new), strict=True))
+        self[chunk] = found
+        return found
+
+
+class UnsafeCut(KeyError):
+    """A chunk at whose end the text must not be cut."""
 
 
 def batches_of(texts: pd.Series) -> Iterator[list[str]]:
@@ -71,7 +77,7 @@ class PieceCounter:
         self.model = sentencepiece.SentencePieceProcessor(model_file=path)
         pieces = (self.model.id_to_piece(i) for i in range(self.model.vocab_size()))
         self.cuts = not any(SPACE in p.lstrip(SPACE) for p in pieces) and self.model.encode("a b") == [*self.model.encode("a"), *self.model.encode("b")]
-        self.kept = ChunkCache(self.whole)
+        self.kept = ChunkCache(lambda chunk: len(self.model.encode(chunk)))
 
     def whole(self, texts: list[str]) -> list[int]:
         return [len(x) for x in self.model.encode(texts, num_threads=1)]
@@ -80,14 +86,10 @@ class PieceCounter:
         return self.cuts and "  " not in text and SPACE not in text and text[:1] != " " and text[-1:] not in (" ", "")
 
     def count(self, texts: list[str]) -> list[int]:
-        out = [0] * len(texts)
-        split = {i: t.split(" ") for i, t in enumerate(texts) if self.safe(t)}
-        rest = [i for i in range(len(texts)) if i not in split]
+        out = [sum(map(self.kept.__getitem__, t.split(" "))) if self.safe(t) else None for t in texts]
+        rest = [i for i, n in enumerate(out) if n is None]
         for i, n in zip(rest, self.whole([texts[i] for i in rest]), strict=True):
             out[i] = n
-        self.kept.learn(set().union(*split.values()))
-        for i, words in split.items():
-            out[i] = sum(map(self.kept.__getitem__, words))
         return out
 
 
@@ -95,22 +97,18 @@ class ByteIds:
     """Ids of a byte-level vocabulary whose pre-tokens take at most the last space of a run.
 
     Every run of blanks starts a pre-token, so a text may be cut before each run of spaces, tabs and line
-    ends.  Chunks that end in any other blank, and texts with the special string, go to the library whole.
-    The same vocabulary as ranks, where it lies beside the file, encodes single chunks with less overhead.
+    ends.  Texts with single spaces only are split at them; chunks that end in a blank, and texts with the
+    special string, need more care or the library.  The same vocabulary as ranks, which lies beside the
+    file, encodes single chunks with less overhead than the library.
     """
 
     CHUNK = re.compile(r"[ \n\t\r]*[^ \n\t\r]+|[ \n\t\r]+\Z")
     SPECIAL = "<|endoftext|>"
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
-        self.model = Tokenizer.from_file(path)
+        self.path, self.library = path, None
         self.ranks = self.load_ranks(path.removesuffix(".json") + ".tiktoken")
-        self.kept = ChunkCache(self.of_chunks)
-
-    def whole(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, dtype="<u4").tobytes() for e in self.model.encode_batch_fast(texts, add_special_tokens=False)]
+        self.chunks, self.spaced = ChunkCache(self.of_chunk), ChunkCache(self.of_word)
 
     def load_ranks(self, path: str):
         if not os.path.exists(path):
@@ -118,22 +116,43 @@ class ByteIds:
         import tiktoken
 
         ranks = {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, Path(path).read_bytes().splitlines())}
-        found = tiktoken.Encoding(path, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
-        same = all(found.encode_ordinary(x) == self.model.encode(x, add_special_tokens=False).ids for x in ("It's 12 o'clock,\n  now.", " é\u00a0über\t\t!", "日本 \U0001f600"))
-        return found.encode_ordinary if same else None
-
-    def of_chunks(self, chunks: list[str]) -> list[bytes | None]:
-        ids = [struct.pack(f"<{len(x)}I", *x) for x in map(self.ranks, chunks)] if self.ranks else self.whole(chunks)
-        return [None if c[-1].isspace() and c[-1] not in " \n\t\r" else x for c, x in zip(chunks, ids, strict=True)]
-
-    def ids(self, texts: list[str]) -> list[bytes]:
-        split = [[] if self.SPECIAL in t else self.CHUNK.findall(t) for t in texts]
-        self.kept.learn(set().union(*split))
-        out = []
-        for text, chunks in zip(texts, split, strict=True):
-            found = [self.kept[c] for c in chunks]
-            out.append(b"" if not text else self.whole([text])[0] if not chunks or None in found else b"".join(found))
-        return out
+        return tiktoken.Encoding(path, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
+
+    def whole(self, text: str) -> bytes:
+        if self.library is None:
+            from tokenizers import Tokenizer
+
+            self.library = Tokenizer.from_file(self.path)
+        ids = self.library.encode(text, add_special_tokens=False).ids
+        return struct.pack(f"<{len(ids)}I", *ids)
+
+    def of_chunk(self, chunk: str) -> bytes:
+        if chunk[-1].isspace() and chunk[-1] not in " \n\t\r":
+            raise UnsafeCut(chunk)
+        if not self.ranks:
+            return self.whole(chunk)
+        ids = self.ranks(chunk)
+        return struct.pack(f"<{len(ids)}I", *ids)
+
+    def of_word(self, word: str) -> bytes:
+        if not word or word[-1].isspace():
+            raise UnsafeCut(word)
+        return self.of_chunk(" " + word)
+
+    def ids(self, text: str) -> bytes:
+        if self.SPECIAL in text:
+            return self.whole(text)
+        if "  " not in text:
+            try:
+                first, *words = text.split(" ")
+                if words and first and not first[-1].isspace():
+                    return self.chunks[first] + b"".join(map(self.spaced.__getitem__, words))
+            except UnsafeCut:
+                pass
+        try:
+            return b"".join(map(self.chunks.__getitem__, self.CHUNK.findall(text)))
+        except UnsafeCut:
+            return self.whole(text)
 
 
 def model(kind: type, name: str):

@@ -42,7 +42,7 @@ def test_cut_texts_have_the_ids_of_whole_ones(byte_level):
     assert coder.ranks
 
     def ids(texts):
-        return [np.frombuffer(x, dtype="<u4").tolist() for x in coder.ids(texts)]
+        return [np.frombuffer(x, dtype="<u4").tolist() for x in map(coder.ids, texts)]
 
     assert ids(ODD) == [byte_level.encode(t, add_special_tokens=False).ids for t in ODD]
 

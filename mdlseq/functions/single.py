@@ -223,11 +223,12 @@ class Pattern:
     permutations: dict[str, int]
 
 
-def mine_events(events: Sequence[Event], opt: Options) -> tuple[list[Pattern], dict[frozenset, Score]]:
-    """(selected patterns in order, scores of the first candidates) of one key's events in (tick, eid) order."""
+def mine_events(events: Sequence[Event], opt: Options, given: set[frozenset] | None = None) -> tuple[list[Pattern], dict[frozenset, Score]]:
+    """(selected patterns in order, scores of the first candidates) of one key's events in (tick, eid) order;
+    ``given`` are the candidates, where they are known already."""
     wins = windows(events, opt.span, opt.cap)
     sets = [frozenset(e[2] for e in events[a : b + 1]) for a, b in wins]
-    maximal, cands = set(sets), {c for c in closure(sets) if len(c) >= opt.min_len}
+    maximal, cands = set(sets), {c for c in (closure(sets) if given is None else given) if len(c) >= opt.min_len}
     marked: set[int] = set()
     found: dict[frozenset, list[Occurrence]] = {}
 

@@ -5,4 +5,4 @@ from __future__ import annotations
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
 
-from mdlseq.plans import core_queries, more_queries  # noqa: E402, F401
+from mdlseq.plans import core_queries, more_queries, operator_queries  # noqa: E402, F401

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from mdlseq.llm.common import ascii_lower, table, text_or_empty
+from mdlseq.llm.common import ascii_lower, reliable, table, text_or_empty
 
 WINDOW, SHORTEST, COVER, BROADCAST_ROWS = 8, 5, 0.6, 2_000_000
 SEPARATORS = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -39,27 +39,29 @@ def words_column(text: Column) -> Column:
     return F.filter(F.split(ascii_lower(text), SEPARATORS), lambda w: w != "")
 
 
-def _windows(rows: DataFrame, keys: list[str], size: int) -> DataFrame:
-    """(keys, n, p, hash, raw): every window of template tokens, hashed, with the words that fill it.
-
-    Texts of fewer words make one window, padded with empty tokens.
-    """
+def _tokens(rows: DataFrame, keys: list[str], size: int) -> DataFrame:
+    """(keys, n, raw, mould): words and template tokens of each text, padded with empty ones to ``size``."""
     rows = rows.select(*keys, joined_numbers(F.col("_text")).alias("_text"))
     rows = rows.select(*keys, words_column(F.col("_text")).alias("raw"), words_column(canonical(F.col("_text"))).alias("mould"))
     rows = rows.where((F.size("raw") > 0) & (F.size("raw") == F.size("mould"))).withColumn("n", F.size("raw"))
     pad = lambda c: F.concat(F.col(c), F.array_repeat(F.lit(""), F.greatest(F.lit(size) - F.col("n"), F.lit(0))))
-    rows = rows.withColumns({"raw": pad("raw"), "mould": pad("mould")})
+    return rows.withColumns({"raw": pad("raw"), "mould": pad("mould")})
+
+
+def _windows(tokens: DataFrame, keep: list[str], size: int) -> DataFrame:
+    """(keep, p, hash): every window of template tokens, hashed.  Only ``keep`` is copied to each window, so
+    long texts must not be among it."""
     parts = [F.slice("mould", i + 1, F.size("mould") - (size - 1)).alias(f"m{i}") for i in range(size)]
-    rows = rows.select(*keys, "n", "raw", F.posexplode(F.arrays_zip(*parts)).alias("p", "window"))
-    hashed = F.xxhash64(*[F.col(f"window.m{i}") for i in range(size)])
-    return rows.select(*keys, "n", "p", hashed.alias("hash"), F.col("raw"))
+    rows = tokens.select(*keep, F.posexplode(F.arrays_zip(*parts)).alias("p", "window"))
+    return rows.select(*keep, "p", F.xxhash64(*[F.col(f"window.m{i}") for i in range(size)]).alias("hash"))
 
 
 def _item_windows(items: DataFrame, size: int) -> DataFrame:
     """(_item, item_words, q, hash, item_values).  Inside a document the first word of an item may look like
     a name, so its windows are taken both ways."""
-    plain = _windows(items, ["_item"], size)
-    inside = _windows(items.withColumn("_text", F.concat(F.lit("x "), "_text")), ["_item"], size).where((F.col("p") > 0) & (F.col("n") > size))
+    keep = ["_item", "n", "raw"]
+    plain = _windows(_tokens(items, ["_item"], size), keep, size)
+    inside = _windows(_tokens(items.withColumn("_text", F.concat(F.lit("x "), "_text")), ["_item"], size), keep, size).where((F.col("p") > 0) & (F.col("n") > size))
     first, values = F.col("p"), F.slice("raw", F.col("p") + 1, size).alias("item_values")
     made = plain.select("_item", F.col("n").alias("item_words"), first.alias("q"), "hash", values)
     return made.union(inside.select("_item", F.col("n") - 1, first - 1, "hash", values)).distinct()
@@ -71,8 +73,12 @@ def _met(docs: DataFrame, items: DataFrame, size: int) -> DataFrame:
     hashes = of_items.select("hash").distinct()
     if of_items.count() <= BROADCAST_ROWS:
         hashes = F.broadcast(hashes)
-    of_docs = _windows(docs, ["_doc", "_print"], size)
-    hits = of_docs.join(hashes, "hash", "left_semi").select("_doc", "_print", "p", "hash", F.slice("raw", F.col("p") + 1, size).alias("doc_values"))
+    tokens = _tokens(docs, ["_print"], size)
+    hits = reliable(_windows(tokens, ["_print"], size).join(hashes, "hash", "left_semi").distinct())
+    held = tokens.join(hits.select("_print").distinct(), "_print", "left_semi").dropDuplicates(["_print"]).select("_print", "raw")
+    places = hits.groupBy("_print").agg(F.collect_list(F.struct("p", "hash")).alias("places"))
+    hits = held.join(places, "_print").select("_print", F.transform("places", lambda x: F.struct(x["p"].alias("p"), x["hash"].alias("hash"), F.slice("raw", x["p"] + 1, size).alias("doc_values"))).alias("places"))
+    hits = hits.select("_print", F.inline("places"))
     return hits.join(of_items, "hash").withColumn("d", F.col("p") - F.col("q")).withColumn("size", F.lit(size))
 
 
@@ -95,12 +101,12 @@ def contaminated_pairs(docs: DataFrame, items: DataFrame, text: str = "text", do
     met = _met(docs, items.where(~own), size)
     for short in sorted(r[0] for r in items.where(own).select("_words").distinct().collect()):
         met = met.union(_met(docs, items.where(F.col("_words") == short), short))
-    met = met.select("_doc", "_print", "_item", "item_words", "d", "q", "size", "item_values", "doc_values").distinct()
+    met = met.select("_print", "_item", "item_words", "d", "q", "size", "item_values", "doc_values").distinct()
     slots = met.select(
-        "_doc", "_print", "_item", "item_words", "d", "q",
+        "_print", "_item", "item_words", "d", "q",
         F.explode(F.arrays_zip(F.col("item_values").alias("i"), F.col("doc_values").alias("v"), F.sequence(F.col("q"), F.col("q") + F.col("size") - 1).alias("at"))).alias("slot"),
     ).where(F.col("slot.i") != "")
-    name = ["_doc", "_print", "_item", "item_words", "d"]
+    name = ["_print", "_item", "item_words", "d"]
     lines = slots.groupBy(*name).agg(
         F.count_distinct("slot.at").alias("words"),
         F.count_distinct("slot.i").alias("values"),
@@ -108,8 +114,9 @@ def contaminated_pairs(docs: DataFrame, items: DataFrame, text: str = "text", do
         F.min((F.col("slot.i") == F.col("slot.v")).cast("int")).alias("same"),
     )
     kept = lines.where(F.col("fillings") == F.col("values")).withColumn("covered", F.col("words") / F.col("item_words")).where(F.col("covered") >= cover)
-    best = Window.partitionBy("_doc", "_print", "_item").orderBy(F.desc("covered"), F.desc("same"), "d")
+    best = Window.partitionBy("_print", "_item").orderBy(F.desc("covered"), F.desc("same"), "d")
     kept = kept.withColumn("_rank", F.row_number().over(best)).where("_rank = 1")
+    kept = docs.select("_doc", "_print").distinct().join(kept, "_print")
     return kept.select(F.col("_doc").alias(doc_id), "_print", F.col("_item").alias(item_id), F.col("d").alias("first_word"), "covered", (F.col("same") == 1).alias("verbatim"))
 
 

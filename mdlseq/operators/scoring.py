@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from mdlseq.functions.codes import UNITS, UnitCost, coarse_units, fine_units, frequency_units, raw_units
 from mdlseq.functions.single import DAY, HOUR
+from mdlseq.plans.lineage import settled
 
 KEYS = ["seq_key", "symbols"]
 
@@ -114,7 +115,7 @@ def mistakes(gaps: DataFrame, mu: DataFrame, tolerance: int = 0) -> DataFrame:
 
 
 def periodicity(occ: DataFrame, granularity: str, unit: int | str, tolerance: int = 0, max_lag: int = 60, min_cycles: int = 2) -> DataFrame:
-    gaps = gap_sequence(occ, granularity, unit)
+    gaps = settled(gap_sequence(occ, granularity, unit))
     period = best_period(gaps, autocorrelation(gaps, max_lag, min_cycles), min_cycles)
     return mistakes(gaps, interval_template(gaps, period), tolerance)
 
@@ -133,6 +134,7 @@ def compression(
     period, intervals, mistakes, kind): every candidate's codes and its best one.  ``totals`` has the number of
     events ``total`` of each key.  A missing template leaves its saving and ratio null; equal savings go to fine,
     then coarse, then frequency."""
+    occ = settled(occ)
     base = occ.groupBy(*KEYS).agg(F.count(F.lit(1)).alias("n"), F.sum((~F.col("lead")).cast("long")).alias("q")).withColumn("len", F.size("symbols").cast("long"))
     n, length, q = F.col("n"), F.col("len"), F.col("q")
     raw = raw_units(n, length, cost)

@@ -35,51 +35,73 @@ def canonical(text: Column) -> Column:
     return F.regexp_replace(text, rf"(?i)(?<={NUMBER} )(?:{UNITS})(?![0-9A-Za-z\u0080-￿])", UNIT)
 
 
-def words_column(text: Column) -> Column:
-    return F.filter(F.split(ascii_lower(text), SEPARATORS), lambda w: w != "")
+def _words(rows: DataFrame, keys: list[str], text: Column, name: str) -> DataFrame:
+    """(keys, name): the words of ``text`` in lower case.  Each step is a column of its own, so that none is
+    worked out twice; only the first and the last part of a split can be empty."""
+    rows = rows.select(*keys, text.alias("_t")).select(*keys, ascii_lower(F.col("_t")).alias("_t")).select(*keys, F.split("_t", SEPARATORS).alias("_t"))
+    lead = (F.get("_t", 0) == "").cast("int")
+    tail = ((F.element_at("_t", -1) == "") & (F.size("_t") > 1)).cast("int")
+    return rows.select(*keys, F.slice("_t", lead + 1, F.size("_t") - lead - tail).alias(name))
 
 
-def _tokens(rows: DataFrame, keys: list[str], size: int) -> DataFrame:
-    """(keys, n, raw, mould): words and template tokens of each text, padded with empty ones to ``size``."""
+def _raw(rows: DataFrame, keys: list[str]) -> DataFrame:
     rows = rows.select(*keys, joined_numbers(F.col("_text")).alias("_text"))
-    rows = rows.select(*keys, words_column(F.col("_text")).alias("raw"), words_column(canonical(F.col("_text"))).alias("mould"))
-    rows = rows.where((F.size("raw") > 0) & (F.size("raw") == F.size("mould"))).withColumn("n", F.size("raw"))
-    pad = lambda c: F.concat(F.col(c), F.array_repeat(F.lit(""), F.greatest(F.lit(size) - F.col("n"), F.lit(0))))
-    return rows.withColumns({"raw": pad("raw"), "mould": pad("mould")})
+    return _words(rows, keys, F.col("_text"), "raw")
 
 
-def _windows(tokens: DataFrame, keep: list[str], size: int) -> DataFrame:
-    """(keep, p, hash): every window of template tokens, hashed.  Only ``keep`` is copied to each window, so
-    long texts must not be among it."""
-    parts = [F.slice("mould", i + 1, F.size("mould") - (size - 1)).alias(f"m{i}") for i in range(size)]
-    rows = tokens.select(*keep, F.posexplode(F.arrays_zip(*parts)).alias("p", "window"))
-    return rows.select(*keep, "p", F.xxhash64(*[F.col(f"window.m{i}") for i in range(size)]).alias("hash"))
+def _window_hashes(rows: DataFrame, keys: list[str], size: int) -> DataFrame:
+    """(keys, n, p, hash): the number of template tokens, and every window of ``size`` of them as a hash.
+
+    Tokens are hashed once; hashes of neighbours are hashed again, which doubles the window each time while
+    that fits.  Texts of fewer tokens make one window, padded with empty ones.
+    """
+    rows = rows.select(*keys, joined_numbers(F.col("_text")).alias("_text"))
+    rows = _words(rows, keys, canonical(F.col("_text")), "_m").withColumn("n", F.size("_m"))
+    padded = F.concat("_m", F.array_repeat(F.lit(""), F.greatest(F.lit(size) - F.col("n"), F.lit(0))))
+    rows = rows.select(*keys, "n", padded.alias("_m")).select(*keys, "n", F.transform("_m", lambda w: F.xxhash64(w)).alias("_one"))
+    rows = rows.withColumn("_h", F.col("_one"))
+    width = 1
+    while width < size:
+        step = width if 2 * width <= size else 1
+        other = "_h" if step == width else "_one"
+        left = F.size("_one") - (width + step - 1)
+        rows = rows.withColumn("_h", F.zip_with(F.slice("_h", F.lit(1), left), F.slice(other, F.lit(width + 1), left), lambda a, b: F.xxhash64(a, b)))
+        width += step
+    # The outer form: for the plain one Spark puts a filter on the array's size at the scan, with the whole
+    # chain of columns written out again and again.
+    rows = rows.select(*keys, "n", F.posexplode_outer(F.when(F.col("n") > 0, F.col("_h"))).alias("p", "hash"))
+    return rows.where("hash is not null")
 
 
 def _item_windows(items: DataFrame, size: int) -> DataFrame:
     """(_item, item_words, q, hash, item_values).  Inside a document the first word of an item may look like
     a name, so its windows are taken both ways."""
-    keep = ["_item", "n", "raw"]
-    plain = _windows(_tokens(items, ["_item"], size), keep, size)
-    inside = _windows(_tokens(items.withColumn("_text", F.concat(F.lit("x "), "_text")), ["_item"], size), keep, size).where((F.col("p") > 0) & (F.col("n") > size))
-    first, values = F.col("p"), F.slice("raw", F.col("p") + 1, size).alias("item_values")
-    made = plain.select("_item", F.col("n").alias("item_words"), first.alias("q"), "hash", values)
-    return made.union(inside.select("_item", F.col("n") - 1, first - 1, "hash", values)).distinct()
+    padded = F.concat("raw", F.array_repeat(F.lit(""), F.greatest(F.lit(size) - F.size("raw"), F.lit(0))))
+    values = reliable(_raw(items, ["_item"]).withColumns({"words": F.size("raw"), "raw": padded}))
+    plain = reliable(_window_hashes(items, ["_item"], size)).select("_item", "n", F.col("p").alias("q"), "hash")
+    inside = reliable(_window_hashes(items.withColumn("_text", F.concat(F.lit("x "), "_text")), ["_item"], size)).where((F.col("p") > 0) & (F.col("n") > size))
+    both = plain.union(inside.select("_item", F.col("n") - 1, F.col("p") - 1, "hash")).join(values, "_item").where("n = words")
+    return both.select("_item", F.col("words").alias("item_words"), "q", "hash", F.slice("raw", F.col("q") + 1, size).alias("item_values")).distinct()
 
 
 def _met(docs: DataFrame, items: DataFrame, size: int) -> DataFrame:
-    """Where a window of a document and a window of an item have one hash."""
-    of_items = _item_windows(items, size)
+    """Where a window of a document and a window of an item have one hash.
+
+    Windows carry only a hash; the words that fill the slots are fetched for the texts that have hits.
+    """
+    of_items = reliable(_item_windows(items, size))
     hashes = of_items.select("hash").distinct()
     if of_items.count() <= BROADCAST_ROWS:
         hashes = F.broadcast(hashes)
-    tokens = _tokens(docs, ["_print"], size)
-    hits = reliable(_windows(tokens, ["_print"], size).join(hashes, "hash", "left_semi").distinct())
-    held = tokens.join(hits.select("_print").distinct(), "_print", "left_semi").dropDuplicates(["_print"]).select("_print", "raw")
-    places = hits.groupBy("_print").agg(F.collect_list(F.struct("p", "hash")).alias("places"))
-    hits = held.join(places, "_print").select("_print", F.transform("places", lambda x: F.struct(x["p"].alias("p"), x["hash"].alias("hash"), F.slice("raw", x["p"] + 1, size).alias("doc_values"))).alias("places"))
-    hits = hits.select("_print", F.inline("places"))
-    return hits.join(of_items, "hash").withColumn("d", F.col("p") - F.col("q")).withColumn("size", F.lit(size))
+    hits = reliable(_window_hashes(docs, ["_print"], size).join(hashes, "hash", "left_semi").distinct())
+    texts = docs.select("_print", "_text").join(hits.select("_print").distinct(), "_print", "left_semi").dropDuplicates(["_print"])
+    padded = F.concat("raw", F.array_repeat(F.lit(""), F.greatest(F.lit(size) - F.size("raw"), F.lit(0))))
+    held = reliable(_raw(texts, ["_print"]).withColumns({"words": F.size("raw"), "raw": padded}))
+    places = hits.groupBy("_print", "n").agg(F.collect_list(F.struct("p", "hash")).alias("places"))
+    met = held.join(places, "_print").where("n = words")
+    values = F.transform("places", lambda x: F.struct(x["p"].alias("p"), x["hash"].alias("hash"), F.slice("raw", x["p"] + 1, size).alias("doc_values")))
+    met = met.select("_print", F.inline(values))
+    return met.join(of_items, "hash").withColumn("d", F.col("p") - F.col("q")).withColumn("size", F.lit(size))
 
 
 def contaminated_pairs(docs: DataFrame, items: DataFrame, text: str = "text", doc_id: str = "doc_id", item_id: str = "item_id", size: int = WINDOW, cover: float = COVER) -> DataFrame:
@@ -96,7 +118,8 @@ def contaminated_pairs(docs: DataFrame, items: DataFrame, text: str = "text", do
     docs = docs.select(F.col(doc_id).alias("_doc"), text_or_empty(text).alias("_text"))
     docs = docs.withColumn("_print", F.xxhash64("_text", F.length("_text")))
     items = items.select(F.col(item_id).alias("_item"), text_or_empty("text").alias("_text"))
-    items = items.withColumn("_words", F.size(words_column(joined_numbers(F.col("_text")))))
+    items = items.dropDuplicates(["_item", "_text"])
+    items = items.join(reliable(_raw(items, ["_item"])).groupBy("_item").agg(F.max(F.size("raw")).alias("_words")), "_item")
     own = F.col("_words").between(SHORTEST, size - 1)
     met = _met(docs, items.where(~own), size)
     for short in sorted(r[0] for r in items.where(own).select("_words").distinct().collect()):

@@ -268,14 +268,16 @@ def fit_model(texts: list[str], toxic: list[int]) -> ToxicityModel:
 
 def training_sample(docs: DataFrame, labels: DataFrame, size: int = SAMPLE) -> tuple[list[str], list[int]]:
     """At most ``size`` labelled documents of the training fold (CRC-32 of the id as text, mod 5, not 0):
-    of each label at most half of them, different texts first come by the smallest hash of id."""
+    of each label at most half of them, those with the smallest hashes of id.  The ids are chosen without
+    their texts, so only the chosen texts are moved."""
     fold = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 != 0
     named = labels.where(F.col("toxic").isin(0, 1)).groupBy("doc_id").agg(F.max("toxic").alias("_label"))
-    rows = docs.where(fold & F.col("text").isNotNull()).select("doc_id", "text").join(named.where(fold), "doc_id")
+    ids = docs.where(fold & F.col("text").isNotNull()).select("doc_id").distinct().join(named.where(fold), "doc_id")
     out = []
     for label in (0, 1):
-        picked = rows.where(F.col("_label") == label).dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(size // 2)
-        out += [(r.doc_id, r.text, label) for r in picked.select("doc_id", "text").collect()]
+        picked = ids.where(F.col("_label") == label).orderBy(F.xxhash64("doc_id"), "doc_id").limit(size // 2).select("doc_id")
+        texts = docs.where(F.col("text").isNotNull()).join(F.broadcast(picked), "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"))
+        out += [(r.doc_id, r.text, label) for r in texts.collect()]
     out.sort(key=lambda r: hash((r[0] * 2654435761) & 0xFFFFFFFF))
     return [t for _, t, _ in out], [y for _, _, y in out]
 

@@ -319,14 +319,22 @@ def _wide_edges(words: int, limit: int, crowd: int = 2048):
     def of_bucket(prints: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if len(prints) <= crowd:
             return forest_of_bucket(len(prints), lambda i, j: near(prints[i, None], prints[None, j]), 256)
-        a, b, left = [], [], np.arange(len(prints))
+        n, roots, left = len(prints), np.arange(len(prints)), np.arange(len(prints))
         while len(left):  # the first row left leads, and takes all that are near to it
             close = near(prints[left], prints[left[0]])
             close[0] = True
-            a.append(left[close][1:])
-            b.append(np.full(close.sum() - 1, left[0]))
+            roots[left[close]] = left[0]
             left = left[~close]
-        return np.concatenate(a), np.concatenate(b)
+        # Links inside the largest group add nothing; every other row still meets all rows.
+        outside, step = np.nonzero(roots != np.bincount(roots).argmax())[0], max(1, 262_144 // n)
+        for i in range(0, len(outside), step):
+            a, b = np.nonzero(near(prints[outside[i : i + step], None], prints[None]))
+            links = np.unique(np.stack([roots[outside[i : i + step]][a], roots[b]], axis=1), axis=0)
+            links = links[links[:, 0] != links[:, 1]]
+            if len(links):
+                roots = roots_of(n, *links.T)[roots]
+        member = np.nonzero(roots != np.arange(n))[0]
+        return member, roots[member]
 
     def of_partition(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame, starts, ends in whole_buckets(frames, ["bucket"]):
@@ -346,7 +354,7 @@ def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5
     fingerprint bits estimate it, is at most that of equally large sets of Jaccard ``similarity``.  Equal
     fingerprints are one node.  Candidates share a band of fingerprint bits; the band's width follows the
     number of nodes, so that chance meetings stay below one for each band and node.  In a bucket of over 2048
-    nodes leaders take what is near to them, instead of all pairs.
+    nodes leaders first take what is near to them, and only rows outside the largest group meet all others.
     """
     angle = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
     limit = int(round(angle * words * 64))

@@ -1,4 +1,5 @@
 import numpy as np
+import pandas as pd
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -104,3 +105,22 @@ def test_empty_table(spark):
     docs = spark.createDataFrame([], "doc_id long, text string")
     assert simhash.simhash_groups(docs, "doc_id", F.col("text")).count() == 0
     assert simhash.near_duplicates(docs.withColumnRenamed("doc_id", "id"), "id", F.col("text")).count() == 0
+
+
+def test_crowded_buckets_lose_no_link():
+    """A chain of prints, each near to the next one only, a tight group and strangers, all in one bucket."""
+    rng = np.random.default_rng(7)
+    chain = [rng.integers(0, 2**64, size=4, dtype=np.uint64)]
+    for step in range(40):
+        chain.append(chain[-1].copy())
+        chain[-1][step % 4] ^= np.uint64(0x1F << (step // 4 * 5))
+    centre = rng.integers(0, 2**64, size=4, dtype=np.uint64)
+    tight = [centre ^ np.array([1 << int(b), 0, 0, 0], dtype=np.uint64) for b in range(60)]
+    prints = np.array([*chain, *tight, *rng.integers(0, 2**64, size=(30, 4), dtype=np.uint64)])
+    prints = prints[rng.permutation(len(prints))]
+    near = np.bitwise_count(prints[:, None] ^ prints[None]).sum(axis=2) <= 6
+    plain = simhash.roots_of(len(prints), *np.nonzero(near))
+    frame = pd.DataFrame({"bucket": 0, "id": np.arange(len(prints)), "print": [p.tobytes() for p in prints]})
+    edges = pd.concat(simhash._wide_edges(4, 6, crowd=16)(iter([frame])))
+    assert simhash.roots_of(len(prints), edges["a"].to_numpy(), edges["b"].to_numpy()).tolist() == plain.tolist()
+    assert len(set(plain.tolist())) == 32

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -23,11 +24,10 @@ def text_or_empty(text: str = "text") -> Column:
     return F.coalesce(F.col(text).cast("string"), F.lit(""))
 
 
-def reliable(df: DataFrame) -> DataFrame:
-    """``df`` written to the shared checkpoint folder and read from there: its lineage is cut, and a lost
-    executor costs nothing.  The folder is the session's ``spark.checkpoint.dir``; only a local session
-    without one gets a temporary folder."""
-    context = df.sparkSession.sparkContext
+def shared_folder(spark: SparkSession) -> str:
+    """The folder of the session's ``spark.checkpoint.dir``, which driver and executors share; only a local
+    session without one gets a temporary folder."""
+    context = spark.sparkContext
     if context._jsc.sc().getCheckpointDir().isEmpty():
         folder = context.getConf().get("spark.checkpoint.dir")
         if folder is None:
@@ -35,9 +35,23 @@ def reliable(df: DataFrame) -> DataFrame:
                 raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
             folder = tempfile.mkdtemp(prefix="mdlseq-checkpoint-")
         context.setCheckpointDir(folder)
+    return context._jsc.sc().getCheckpointDir().get()
+
+
+def reliable(df: DataFrame) -> DataFrame:
+    """``df`` checkpointed in the shared folder: its lineage is cut, and a lost executor costs nothing."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()
 
 
+def stored(df: DataFrame, name: str) -> DataFrame:
+    """``df`` written as Parquet to a new folder under the shared one, and read from there, so that what
+    comes next reads only its columns."""
+    path = f"{shared_folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def gapless_rank(df: DataFrame, cell: str, salt: str, order: list[str], rank: str, total: str) -> DataFrame:
     """Adds ``rank`` (0, 1, ... without gaps over all of ``df``, ordered by cell, salt and ``order``) and
     ``total`` (the number of rows).

@@ -303,7 +303,8 @@ def score_documents(docs: DataFrame, model: ToxicityModel, text: str = "text", w
 
 
 def op5_toxicity_field(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every document's toxicity; learned from the rows whose fold is not 0."""
+    """Every document's toxicity; learned from the rows whose fold is not 0.  A row without an id has a score
+    and is in no fold (``held_out`` is null); null and empty texts have the score of a clean document."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     model = fit_model(*training_sample(docs, table(spark, sf_dir, "labels")))
     held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0

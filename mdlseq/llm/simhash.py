@@ -1,4 +1,4 @@
-"""SimHash near duplicates: fingerprints, pigeonring candidate search and components.
+"""Near duplicates: SimHash fingerprints with a pigeonring search, exact shingle sets, and components.
 
 A fingerprint of 64 bits is cut into segments on a ring.  If two fingerprints differ in at most ``d`` of
 their bits, then for some starting segment every chain of consecutive segments that begins there holds at
@@ -90,17 +90,6 @@ def simhash64(size: int):
     return of_texts
 
 
-def simhash_wide(size: int, words: int):
-    """Arrow function: the fingerprint of a text's distinct shingles, ``words`` x 64 bits, as bytes."""
-
-    @pandas_udf("binary")
-    def of_texts(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        for texts in batches:
-            yield pd.Series([fingerprint(widen(np.unique(hash_shingles(t, size)).reshape(-1, 1), words)).tobytes() for t in texts], dtype=object)
-
-    return of_texts
-
-
 def segment_bounds(segments: int) -> list[tuple[int, int]]:
     """(lowest bit, bits) of the segments on the ring, as equal as can be."""
     cuts = [64 * i // segments for i in range(segments + 1)]
@@ -298,20 +287,6 @@ def simhash_groups(docs: DataFrame, id_column: str, text: Column, size: int = 3,
     return docs.join(names, "_print").withColumn("fingerprint", hexed).drop("_print")
 
 
-def _wide_bands(words: int, bits: int):
-    """Arrow function: each fingerprint's bands as longs, the band's number in the highest bits."""
-
-    @pandas_udf("array<long>")
-    def of_prints(prints: pd.Series) -> pd.Series:
-        bands = words * 64 // bits
-        flat = np.frombuffer(b"".join(prints), dtype=np.uint64).reshape(-1, words) if len(prints) else np.zeros((0, words), dtype=np.uint64)
-        digits = np.unpackbits(flat.astype(">u8").view(np.uint8).reshape(len(flat), -1), axis=1)[:, : bands * bits].reshape(len(flat), bands, bits)
-        values = digits.astype(np.int64) @ (1 << np.arange(bits, dtype=np.int64))
-        return pd.Series(list(values + (np.arange(bands, dtype=np.int64) << 40)))
-
-    return of_prints
-
-
 def _wide_edges(words: int, limit: int, crowd: int = 2048):
     def near(a: np.ndarray, b: np.ndarray) -> np.ndarray:
         return np.bitwise_count(a ^ b).sum(axis=-1, dtype=np.int64) <= limit
@@ -346,27 +321,191 @@ def _wide_edges(words: int, limit: int, crowd: int = 2048):
     return of_partition
 
 
-def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5, similarity: float = 0.8, words: int = 32) -> DataFrame:
+def shingle_set(text: str | None, size: int) -> np.ndarray:
+    """The hashes of a text's distinct shingles, in rising order."""
+    return np.unique(hash_shingles(text, size).ravel())
+
+
+def prefix_rows(held: np.ndarray, common: np.ndarray, ranks: np.ndarray, similarity: float) -> np.ndarray:
+    """The first hashes of a set, in an order that all sets share: rare ones first, then ``common`` (sorted
+    hashes) by their ``ranks``.  Two sets of Jaccard ``similarity`` or more share at least one of them."""
+    rank = np.zeros(len(held), dtype=np.int64)
+    if len(common):
+        at = np.minimum(np.searchsorted(common, held), len(common) - 1)
+        rank = np.where(common[at] == held, ranks[at], 0)
+    return held[np.lexsort((held, rank))][: len(held) - int(np.ceil(similarity * len(held) - 1e-9)) + 1]
+
+
+def _print_of(held: np.ndarray) -> int:
+    return int(np.uint64(xxhash.xxh64_intdigest(held.tobytes(), SEED)).view(np.int64))
+
+
+def _set_facts(size: int, slots: int):
+    """Arrow function: a hash of the text's shingle set, and the least value of ``slots`` rehashings of it."""
+
+    @pandas_udf("struct<print:long,least:array<long>>")
+    def of_texts(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+        for texts in batches:
+            sets = [shingle_set(t, size) for t in texts]
+            least = [widen(s.reshape(-1, 1), slots).min(axis=0).view(np.int64) if len(s) else np.zeros(0, dtype=np.int64) for s in sets]
+            yield pd.DataFrame({"print": [_print_of(s) for s in sets], "least": least})
+
+    return of_texts
+
+
+def _set_bytes(size: int):
+    @pandas_udf("binary")
+    def of_texts(texts: pd.Series) -> pd.Series:
+        return pd.Series([shingle_set(t, size).tobytes() for t in texts], dtype=object)
+
+    return of_texts
+
+
+def _often(size: int, least: int = 3, at_once: int = 4_000_000):
+    """Shingle hashes that several texts of one task have, with their number."""
+
+    def counted(sets: list[np.ndarray]) -> pd.DataFrame:
+        values, n = np.unique(np.concatenate(sets), return_counts=True)
+        return pd.DataFrame({"shingle": values[n >= least].view(np.int64), "n": n[n >= least]})
+
+    def of_partition(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        sets, held = [], 0
+        for frame in frames:
+            for text in frame["text"]:
+                sets.append(shingle_set(text, size))
+                held += len(sets[-1])
+                if held > at_once:
+                    yield counted(sets)
+                    sets, held = [], 0
+        if sets:
+            yield counted(sets)
+
+    return of_partition
+
+
+def _prefixes(size: int, common: np.ndarray, ranks: np.ndarray, similarity: float, remember: int = 200_000):
+    """(shingle, print, place) for the prefix of every text; ``place`` holds the set's size in its upper half
+    and the shingle's place in the lower one.  A task leaves out equal sets that it remembers."""
+
+    def of_partition(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        seen: set[int] = set()
+        for frame in frames:
+            parts, prints, places = [np.zeros(0, dtype=np.uint64)], [np.zeros(0, dtype=np.int64)], [np.zeros(0, dtype=np.int64)]
+            for text in frame["text"]:
+                held = shingle_set(text, size)
+                mark = _print_of(held)
+                if not len(held) or mark in seen:
+                    continue
+                if len(seen) < remember:
+                    seen.add(mark)
+                first = prefix_rows(held, common, ranks, similarity)
+                parts.append(first)
+                prints.append(np.full(len(first), mark))
+                places.append((len(held) << 32) + np.arange(len(first)))
+            yield pd.DataFrame({"shingle": np.concatenate(parts).view(np.int64), "print": np.concatenate(prints), "place": np.concatenate(places)})
+
+    return of_partition
+
+
+def _cross_pairs(similarity: float, small: int = 64, block: int = 1024):
+    """Pairs (a, b) of a bucket's sets, of different roots, that sizes and places allow to be near.
+
+    A pair's first common shingle passes the test of places whenever the pair is near, so none is lost.
+    """
+
+    def of_partition(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame, starts, ends in whole_buckets(frames, ["shingle"]):
+            prints, roots, place = (frame[c].to_numpy() for c in ("print", "root", "place"))
+            size, left = place >> 32, (place >> 32) - (place & 0xFFFFFFFF)
+
+            def may(i, j, prints=prints, roots=roots, size=size, left=left):
+                a, b = size[i], size[j]
+                return (
+                    (roots[i] != roots[j])
+                    & (np.minimum(a, b) >= similarity * np.maximum(a, b) - 1e-9)
+                    & (np.minimum(left[i], left[j]) >= similarity / (1 + similarity) * (a + b) - 1e-9)
+                )
+
+            def pairs(i, j, prints=prints):
+                out = np.unique(np.sort(np.stack([prints[i], prints[j]], axis=1), axis=1), axis=0)
+                return pd.DataFrame({"a": out[:, 0], "b": out[:, 1]})
+
+            sizes = ends - starts
+            place_in, bucket = np.arange(len(prints)) - np.repeat(starts, sizes), np.repeat(sizes, sizes)
+            for step in range(1, small):
+                i = np.nonzero((bucket <= small) & (place_in + step < bucket))[0]
+                if not len(i):
+                    break
+                i = i[may(i, i + step)]
+                yield pairs(i, i + step)
+            for k in np.nonzero(sizes > small)[0]:
+                rows = np.arange(starts[k], ends[k])
+                if (roots[rows] == roots[rows[0]]).all():
+                    continue
+                for x in range(0, len(rows), block):
+                    for y in range(x, len(rows), block):
+                        i, j = rows[x : x + block], rows[y : y + block]
+                        at, to = np.nonzero(may(i[:, None], j[None]))
+                        yield pairs(i[at], j[to])
+
+    return of_partition
+
+
+def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose shingle sets have Jaccard ``similarity`` or more."""
+
+    @pandas_udf("boolean")
+    def near(left: pd.Series, right: pd.Series) -> pd.Series:
+        out = []
+        for x, y in zip(left, right, strict=True):
+            a, b = np.frombuffer(x, dtype=np.uint64), np.frombuffer(y, dtype=np.uint64)
+            both = len(np.intersect1d(a, b, assume_unique=True))
+            out.append(both / (len(a) + len(b) - both) >= similarity)
+        return pd.Series(out, dtype=bool)
+
+    one, two = (sets.select(F.col("print").alias(c), F.col("set").alias(f"set_{c}")) for c in ("a", "b"))
+    return pairs.join(one, "a").join(two, "b").where(near("set_a", "set_b")).select("a", "b")
+
+
+def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5, similarity: float = 0.8, slots: int = 6) -> DataFrame:
     """(``node``, ``root``) for the ids of near copies: the smallest id that each reaches.  Ids not listed
-    are alone.  ``id_column`` must be a unique long.
+    are alone.  ``id_column`` must be a long; rows that repeat an id must repeat its text.
 
-    Shingles of ``size`` words; two texts are near if the angle between their shingle sets, as ``words`` x 64
-    fingerprint bits estimate it, is at most that of equally large sets of Jaccard ``similarity``.  Equal
-    fingerprints are one node.  Candidates share a band of fingerprint bits; the band's width follows the
-    number of nodes, so that chance meetings stay below one for each band and node.  In a bucket of over 2048
-    nodes leaders first take what is near to them, and only rows outside the largest group meet all others.
+    Two texts are linked if their sets of distinct shingles of ``size`` words have Jaccard ``similarity`` or
+    more; equal sets are one node.  Every link is verified on the sets.  Candidates are complete: near sets
+    share a shingle of their prefixes, in an order that puts common shingles last.  Which shingles count as
+    common, and the links that equal least hashes (``slots`` of them) give first, decide the cost alone:
+    pairs that are in one component by then need no look.
     """
-    angle = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
-    limit = int(round(angle * words * 64))
-    prints = reliable(docs.select(F.col(id_column).alias("id"), simhash_wide(size, words)(text).alias("print")))
-    nodes = reliable(prints.groupBy("print").agg(F.min("id").alias("id")))
-    bits = min(32, max(12, int(np.ceil(np.log2(max(2, nodes.count())))) + 4))
-    bands = nodes.select("id", F.explode(_wide_bands(words, bits)("print")).alias("bucket"))
-    shared = reliable(bands.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("bucket"))).where("n > 1").drop("n"))
-    full = shared.join(nodes, "id")
-    edges = full.repartition("bucket").sortWithinPartitions("bucket").mapInPandas(_wide_edges(words, limit), "a long, b long")
-    equal = prints.join(nodes.withColumnRenamed("id", "least"), "print").where("id <> least").select(F.col("id").alias("a"), F.col("least").alias("b"))
-    return components(edges.union(equal))
+    texts = docs.select(F.col(id_column).alias("id"), text.alias("text"))
+    often = texts.select("text").mapInPandas(_often(size), "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n"))
+    top = often.orderBy(F.desc("n"), "shingle").limit(200_000).toPandas()
+    order = np.argsort(common := top["shingle"].to_numpy(dtype=np.int64).view(np.uint64))
+    common, ranks = common[order], (len(top) - np.arange(len(top)))[order]
+
+    facts = reliable(texts.select("id", _set_facts(size, slots)("text").alias("_f")).select("id", "_f.*"))
+    nodes = reliable(facts.groupBy("print").agg(F.min("id").alias("id"), F.first("least").alias("least")))
+    rows = texts.select("text").mapInPandas(_prefixes(size, common, ranks, similarity), "shingle long, print long, place long")
+    bucket = Window.partitionBy("shingle")
+    met = rows.withColumns({"lo": F.min("print").over(bucket), "hi": F.max("print").over(bucket)}).where("lo <> hi").drop("lo", "hi")
+    shared = reliable(met)
+    wanted = nodes.select("print", "id").join(shared.select("print").distinct(), "print")
+    held = texts.join(wanted, "id").groupBy("id", "print").agg(F.first("text").alias("text"))
+    sets = reliable(held.select("print", _set_bytes(size)("text").alias("set")))
+
+    least = nodes.select("print", F.posexplode("least").alias("slot", "key"))
+    hubs = least.groupBy("slot", "key").agg(F.min("print").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
+    quick = least.join(hubs, ["slot", "key"]).where("print <> b").select(F.col("print").alias("a"), "b").distinct()
+    links = reliable(_verified(quick, sets, similarity))
+    known = components(links)
+    rooted = shared.join(known, F.col("print") == F.col("node"), "left").select("shingle", "print", "place", F.coalesce("root", "print").alias("root"))
+    pairs = rooted.repartition("shingle").sortWithinPartitions("shingle").mapInPandas(_cross_pairs(similarity), "a long, b long").distinct()
+    links = links.union(_verified(pairs, sets, similarity))
+
+    names = nodes.select("print", "id")
+    edges = links.join(names.select(F.col("print").alias("a"), F.col("id").alias("id_a")), "a").join(names.select(F.col("print").alias("b"), F.col("id").alias("id_b")), "b")
+    equal = facts.select("print", "id").join(names.withColumnRenamed("id", "least"), "print").where("id <> least").select(F.col("id").alias("a"), F.col("least").alias("b"))
+    return components(edges.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).union(equal))
 
 
 def op9_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:

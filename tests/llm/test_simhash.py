@@ -124,3 +124,26 @@ def test_crowded_buckets_lose_no_link():
     edges = pd.concat(simhash._wide_edges(4, 6, crowd=16)(iter([frame])))
     assert simhash.roots_of(len(prints), edges["a"].to_numpy(), edges["b"].to_numpy()).tolist() == plain.tolist()
     assert len(set(plain.tolist())) == 32
+
+
+def test_near_duplicates_equal_brute_force_at_the_limit(spark):
+    rng = np.random.default_rng(11)
+    line = " ".join(f"common{i}" for i in range(12))
+    rows = []
+    for i in range(60):
+        words = [f"d{i}w{k}" for k in range(104)]
+        rows.append((10 * i, " ".join(words)))
+        for c in range(1, 4):  # 2 to 5 changed words of 104 lie on both sides of 0.8
+            other = list(words)
+            for at in rng.choice(104, int(rng.integers(2, 6)), replace=False):
+                other[at] = f"x{i}c{c}"
+            rows.append((10 * i + c, " ".join(other)))
+    rows += [(5000 + i, line + " " + " ".join(f"e{i}w{k}" for k in range(i % 40))) for i in range(80)]
+    sets = [set(simhash.shingles(t, 5)) for _, t in rows]
+    near = [(i, j) for i in range(len(rows)) for j in range(i) if 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j])]
+    a, b = np.array(near).T
+    up = simhash.roots_of(len(rows), a, b)
+    plain = {rows[i][0]: rows[r][0] for i, r in enumerate(up) if i != r}
+    found = simhash.near_duplicates(spark.createDataFrame(rows, "id long, text string"), "id", F.col("text")).collect()
+    assert {r.node: r.root for r in found if r.node != r.root} == plain
+    assert len(plain) > 50

@@ -68,3 +68,34 @@ def test_queries_and_masking(spark):
     masked = {r.doc_id: r.text for r in secrets.mask_documents(docs).collect()}
     assert masked[1] == "[assign] and [assign]" and masked[2] is None and masked[None] == ""
     assert secrets.find_in_documents(docs.limit(0)).count() == 0
+
+
+def covers(text, part):
+    at = text.index(part)
+    return any(s <= at and e >= at + len(part) for s, k, e in secrets.find_secrets(text)[1] if k == 0)
+
+
+def test_encoded_after_separators_and_out_of_step():
+    hidden = base64.b64encode(b"password=hunter2hunter2").decode()
+    for before in ("blob=", "http://a.b/x?q=", "http://a.com/", "a-", "ab_", "abc/de/"):
+        assert covers(before + hidden, hidden)
+    packed = base64.b64encode(zlib.compress(b"password=hunter2hunter2")).decode()
+    assert covers("http://a.com/" + packed, packed)
+
+
+def test_key_and_value_encoded_apart():
+    value = "hunter2hunter2"
+    escaped, percent = "".join(f"\\u{ord(c):04x}" for c in value), "".join(f"%{ord(c):02X}" for c in value)
+    for text in (f"é password: {escaped} end", f"token = {percent}", f"%70assword: {value}", f"x token: {percent}"):
+        assert any(s <= text.index(text.split()[-2 if text.endswith("end") else -1]) < e for s, k, e in secrets.find_secrets(text)[1] if k == 0), text
+    nested = base64.b64encode(f"some password: {escaped} end".encode()).decode()
+    assert covers(f"a {nested} b", nested)
+
+
+def test_stray_escapes_wrapped_lines_and_odd_characters():
+    assert covers("%E9caf%70assword%3Dhunter2hunter2", "%3Dhunter2hunter2")
+    hidden = base64.b64encode(b"some words first, so that it is long, and then password=hunter2hunter2").decode()
+    lines = "\n".join(hidden[i : i + 32] for i in range(0, len(hidden), 32))
+    assert covers(f"begin {lines} end", lines)
+    odd = base64.b64encode(b"\x00\xff\x01password=hunter2hunter2\x02").decode()
+    assert covers(f"x {odd} y", odd)

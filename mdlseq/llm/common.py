@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -52,6 +53,12 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def released(spark: SparkSession) -> None:
+    """Shuffle files of frames that nothing refers to any more go now, not at the JVM's next own collection."""
+    gc.collect()
+    spark._jvm.System.gc()
+
+
 def gapless_rank(df: DataFrame, cell: str, salt: str, order: list[str], rank: str, total: str) -> DataFrame:
     """Adds ``rank`` (0, 1, ... without gaps over all of ``df``, ordered by cell, salt and ``order``) and
     ``total`` (the number of rows).

@@ -18,7 +18,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
-from mdlseq.llm.common import LOWER, UPPER, reliable, table
+from mdlseq.llm.common import LOWER, UPPER, released, reliable, stored, table
 
 SEED = 42
 BLOCK = 4096
@@ -353,14 +353,6 @@ def _set_facts(size: int, slots: int):
     return of_texts
 
 
-def _set_bytes(size: int):
-    @pandas_udf("binary")
-    def of_texts(texts: pd.Series) -> pd.Series:
-        return pd.Series([shingle_set(t, size).tobytes() for t in texts], dtype=object)
-
-    return of_texts
-
-
 def _often(size: int, least: int = 3, at_once: int = 4_000_000):
     """Shingle hashes that several texts of one task have, with their number."""
 
@@ -451,23 +443,23 @@ def _cross_pairs(similarity: float, small: int = 64, block: int = 1024):
     return of_partition
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+def _verified(pairs: DataFrame, held: DataFrame, size: int, similarity: float) -> DataFrame:
     """The pairs (a, b) whose shingle sets have Jaccard ``similarity`` or more."""
 
     @pandas_udf("boolean")
     def near(left: pd.Series, right: pd.Series) -> pd.Series:
         out = []
         for x, y in zip(left, right, strict=True):
-            a, b = np.frombuffer(x, dtype=np.uint64), np.frombuffer(y, dtype=np.uint64)
+            a, b = shingle_set(x, size), shingle_set(y, size)
             both = len(np.intersect1d(a, b, assume_unique=True))
             out.append(both / (len(a) + len(b) - both) >= similarity)
         return pd.Series(out, dtype=bool)
 
-    one, two = (sets.select(F.col("print").alias(c), F.col("set").alias(f"set_{c}")) for c in ("a", "b"))
-    return pairs.join(one, "a").join(two, "b").where(near("set_a", "set_b")).select("a", "b")
+    one, two = (held.select(F.col("print").alias(c), F.col("text").alias(f"text_{c}")) for c in ("a", "b"))
+    return pairs.join(one, "a").join(two, "b").where(near("text_a", "text_b")).select("a", "b")
 
 
-def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5, similarity: float = 0.8, slots: int = 6) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5, similarity: float = 0.8, slots: int = 4) -> DataFrame:
     """(``node``, ``root``) for the ids of near copies: the smallest id that each reaches.  Ids not listed
     are alone.  ``id_column`` must be a long; rows that repeat an id must repeat its text.
 
@@ -483,29 +475,40 @@ def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5
     order = np.argsort(common := top["shingle"].to_numpy(dtype=np.int64).view(np.uint64))
     common, ranks = common[order], (len(top) - np.arange(len(top)))[order]
 
-    facts = reliable(texts.select("id", _set_facts(size, slots)("text").alias("_f")).select("id", "_f.*"))
-    nodes = reliable(facts.groupBy("print").agg(F.min("id").alias("id"), F.first("least").alias("least")))
+    facts = stored(texts.select("id", _set_facts(size, slots)("text").alias("_f")).select("id", "_f.*"), "set-facts")
+    nodes = stored(facts.groupBy("print").agg(F.min("id").alias("id"), F.first("least").alias("least")), "set-nodes")
     rows = texts.select("text").mapInPandas(_prefixes(size, common, ranks, similarity), "shingle long, print long, place long")
     bucket = Window.partitionBy("shingle")
     met = rows.withColumns({"lo": F.min("print").over(bucket), "hi": F.max("print").over(bucket)}).where("lo <> hi").drop("lo", "hi")
-    shared = reliable(met)
+    shared = stored(met, "set-shared")
+    del often, rows, met
+    released(docs.sparkSession)
     wanted = nodes.select("print", "id").join(shared.select("print").distinct(), "print")
-    held = texts.join(wanted, "id").groupBy("id", "print").agg(F.first("text").alias("text"))
-    sets = reliable(held.select("print", _set_bytes(size)("text").alias("set")))
+    kept = texts.join(wanted, "id").groupBy("id", "print").agg(F.first("text").alias("text"))
+    held = stored(kept.select("print", "text"), "set-texts")
+    del wanted, kept
+    released(docs.sparkSession)
 
     least = nodes.select("print", F.posexplode("least").alias("slot", "key"))
     hubs = least.groupBy("slot", "key").agg(F.min("print").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
     quick = least.join(hubs, ["slot", "key"]).where("print <> b").select(F.col("print").alias("a"), "b").distinct()
-    links = reliable(_verified(quick, sets, similarity))
+    links = stored(_verified(quick, held, size, similarity), "set-links")
     known = components(links)
+    del least, hubs, quick
+    released(docs.sparkSession)
     rooted = shared.join(known, F.col("print") == F.col("node"), "left").select("shingle", "print", "place", F.coalesce("root", "print").alias("root"))
-    pairs = rooted.repartition("shingle").sortWithinPartitions("shingle").mapInPandas(_cross_pairs(similarity), "a long, b long").distinct()
-    links = links.union(_verified(pairs, sets, similarity))
+    pairs = stored(rooted.repartition("shingle").sortWithinPartitions("shingle").mapInPandas(_cross_pairs(similarity), "a long, b long").distinct(), "set-pairs")
+    del rooted, known
+    released(docs.sparkSession)
+    links = links.union(stored(_verified(pairs, held, size, similarity), "set-links"))
+    released(docs.sparkSession)
 
     names = nodes.select("print", "id")
     edges = links.join(names.select(F.col("print").alias("a"), F.col("id").alias("id_a")), "a").join(names.select(F.col("print").alias("b"), F.col("id").alias("id_b")), "b")
     equal = facts.select("print", "id").join(names.withColumnRenamed("id", "least"), "print").where("id <> least").select(F.col("id").alias("a"), F.col("least").alias("b"))
-    return components(edges.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).union(equal))
+    found = components(edges.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).union(equal))
+    released(docs.sparkSession)
+    return found
 
 
 def op9_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:

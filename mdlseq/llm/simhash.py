@@ -22,6 +22,7 @@ from mdlseq.llm.common import LOWER, UPPER, released, reliable, stored, table
 
 SEED = 42
 BLOCK = 4096
+PARITY = 256
 _BLANKS = "".join(chr(c) for c in range(9, 14))
 _TO_SPACE = str.maketrans(UPPER + _BLANKS, LOWER + " " * len(_BLANKS))
 
@@ -340,15 +341,20 @@ def _print_of(held: np.ndarray) -> int:
     return int(np.uint64(xxhash.xxh64_intdigest(held.tobytes(), SEED)).view(np.int64))
 
 
-def _set_facts(size: int, slots: int):
-    """Arrow function: a hash of the text's shingle set, and the least value of ``slots`` rehashings of it."""
+def parity_bits(held: np.ndarray, width: int = PARITY) -> np.ndarray:
+    """For each of ``width`` remainders of the hashes, whether an odd number of them has it, packed.  The bits of
+    two sets differ in no more places than the sets differ in members."""
+    return np.packbits(np.bincount((held % np.uint64(width)).astype(np.int64), minlength=width).astype(np.uint8) & 1)
 
-    @pandas_udf("struct<print:long,least:array<long>>")
+
+def _set_facts(size: int):
+    """Arrow function: a hash of the text's shingle set, and the set's parity bits."""
+
+    @pandas_udf("struct<print:long,bits:binary>")
     def of_texts(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         for texts in batches:
             sets = [shingle_set(t, size) for t in texts]
-            least = [widen(s.reshape(-1, 1), slots).min(axis=0).view(np.int64) if len(s) else np.zeros(0, dtype=np.int64) for s in sets]
-            yield pd.DataFrame({"print": [_print_of(s) for s in sets], "least": least})
+            yield pd.DataFrame({"print": [_print_of(s) for s in sets], "bits": [parity_bits(s).tobytes() for s in sets]})
 
     return of_texts
 
@@ -399,31 +405,53 @@ def _prefixes(size: int, common: np.ndarray, ranks: np.ndarray, similarity: floa
     return of_partition
 
 
-def _cross_pairs(similarity: float, small: int = 64, block: int = 1024):
-    """Pairs (a, b) of a bucket's sets, of different roots, that sizes and places allow to be near.
+def _cross_pairs(similarity: float, leaders: int, small: int = 64, block: int = 1024):
+    """Pairs (a, b) of a bucket's sets, of different roots, that their sizes, places and parity bits allow to be
+    near.  With ``leaders`` a set makes a pair in each of three orders at most: the first set of a bucket takes
+    those that may be near to it, the first one left goes on, up to so many times.  Without, all pairs are made.
 
-    A pair's first common shingle passes the test of places whenever the pair is near, so none is lost.
+    A pair's first common shingle passes the test of places whenever the pair is near, and sets that are near
+    differ in few members and so in few parity bits; so no near pair is lost.
     """
 
     def of_partition(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame, starts, ends in whole_buckets(frames, ["shingle"]):
             prints, roots, place = (frame[c].to_numpy() for c in ("print", "root", "place"))
+            bits = np.frombuffer(b"".join(frame["bits"]), dtype=np.uint64).reshape(-1, PARITY // 64)
             size, left = place >> 32, (place >> 32) - (place & 0xFFFFFFFF)
 
-            def may(i, j, prints=prints, roots=roots, size=size, left=left):
+            def may(i, j, roots=roots, size=size, left=left, bits=bits):
                 a, b = size[i], size[j]
-                return (
+                ok = (
                     (roots[i] != roots[j])
                     & (np.minimum(a, b) >= similarity * np.maximum(a, b) - 1e-9)
                     & (np.minimum(left[i], left[j]) >= similarity / (1 + similarity) * (a + b) - 1e-9)
                 )
+                i, j = np.broadcast_arrays(i, j)
+                apart = np.bitwise_count(bits[i[ok]] ^ bits[j[ok]]).sum(axis=-1, dtype=np.int64)
+                ok[ok] = apart <= (1 - similarity) / (1 + similarity) * (a + b)[ok] + 1e-9
+                return ok
 
             def pairs(i, j, prints=prints):
                 out = np.unique(np.sort(np.stack([prints[i], prints[j]], axis=1), axis=1), axis=0)
                 return pd.DataFrame({"a": out[:, 0], "b": out[:, 1]})
 
             sizes = ends - starts
-            place_in, bucket = np.arange(len(prints)) - np.repeat(starts, sizes), np.repeat(sizes, sizes)
+            at = np.arange(len(prints))
+            if leaders:
+                which, mixed = np.repeat(np.arange(len(sizes)), sizes), prints.view(np.uint64)
+                for turn in (1, 0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9):  # orders of who leads
+                    rows = np.lexsort((mixed * np.uint64(turn), which))
+                    for _ in range(leaders):
+                        head = np.unique(which[rows], return_index=True)[1]
+                        lead = rows[head][np.searchsorted(which[rows[head]], which[rows])]
+                        near = may(lead, rows) & (lead != rows)
+                        yield pairs(lead[near], rows[near])
+                        rows = rows[~near & (lead != rows)]
+                        if not len(rows):
+                            break
+                continue
+            place_in, bucket = at - np.repeat(starts, sizes), np.repeat(sizes, sizes)
             for step in range(1, small):
                 i = np.nonzero((bucket <= small) & (place_in + step < bucket))[0]
                 if not len(i):
@@ -432,13 +460,15 @@ def _cross_pairs(similarity: float, small: int = 64, block: int = 1024):
                 yield pairs(i, i + step)
             for k in np.nonzero(sizes > small)[0]:
                 rows = np.arange(starts[k], ends[k])
-                if (roots[rows] == roots[rows[0]]).all():
+                _, group, counts = np.unique(roots[rows], return_inverse=True, return_counts=True)
+                if len(counts) == 1:
                     continue
-                for x in range(0, len(rows), block):
-                    for y in range(x, len(rows), block):
-                        i, j = rows[x : x + block], rows[y : y + block]
-                        at, to = np.nonzero(may(i[:, None], j[None]))
-                        yield pairs(i[at], j[to])
+                outside = rows[group != counts.argmax()]  # the others are all of one root
+                for x in range(0, len(outside), block):
+                    for y in range(0, len(rows), block):
+                        i, j = outside[x : x + block], rows[y : y + block]
+                        hit, to = np.nonzero(may(i[:, None], j[None]))
+                        yield pairs(i[hit], j[to])
 
     return of_partition
 
@@ -459,15 +489,16 @@ def _verified(pairs: DataFrame, held: DataFrame, size: int, similarity: float) -
     return pairs.join(one, "a").join(two, "b").where(near("text_a", "text_b")).select("a", "b")
 
 
-def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5, similarity: float = 0.8, slots: int = 4) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5, similarity: float = 0.8) -> DataFrame:
     """(``node``, ``root``) for the ids of near copies: the smallest id that each reaches.  Ids not listed
     are alone.  ``id_column`` must be a long; rows that repeat an id must repeat its text.
 
     Two texts are linked if their sets of distinct shingles of ``size`` words have Jaccard ``similarity`` or
     more; equal sets are one node.  Every link is verified on the sets.  Candidates are complete: near sets
-    share a shingle of their prefixes, in an order that puts common shingles last.  Which shingles count as
-    common, and the links that equal least hashes (``slots`` of them) give first, decide the cost alone:
-    pairs that are in one component by then need no look.
+    share a shingle of their prefixes, in an order that puts common shingles last.  Buckets of a shingle are
+    gone through twice: first a few sets of each lead, and every other set is compared with one of them, which
+    joins a group of copies at the cost of a pair for each; then all pairs whose sets are not in one component
+    yet.  Which shingles count as common, and who leads, decide the cost alone.
     """
     texts = docs.select(F.col(id_column).alias("id"), text.alias("text"))
     often = texts.select("text").mapInPandas(_often(size), "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n"))
@@ -475,34 +506,32 @@ def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5
     order = np.argsort(common := top["shingle"].to_numpy(dtype=np.int64).view(np.uint64))
     common, ranks = common[order], (len(top) - np.arange(len(top)))[order]
 
-    facts = stored(texts.select("id", _set_facts(size, slots)("text").alias("_f")).select("id", "_f.*"), "set-facts")
-    nodes = stored(facts.groupBy("print").agg(F.min("id").alias("id"), F.first("least").alias("least")), "set-nodes")
+    facts = stored(texts.select("id", _set_facts(size)("text").alias("_f")).select("id", "_f.*"), "set-facts")
+    nodes = stored(facts.groupBy("print").agg(F.min("id").alias("id"), F.first("bits").alias("bits")), "set-nodes")
     rows = texts.select("text").mapInPandas(_prefixes(size, common, ranks, similarity), "shingle long, print long, place long")
     bucket = Window.partitionBy("shingle")
     met = rows.withColumns({"lo": F.min("print").over(bucket), "hi": F.max("print").over(bucket)}).where("lo <> hi").drop("lo", "hi")
     shared = stored(met, "set-shared")
     del often, rows, met
     released(docs.sparkSession)
-    wanted = nodes.select("print", "id").join(shared.select("print").distinct(), "print")
-    kept = texts.join(wanted, "id").groupBy("id", "print").agg(F.first("text").alias("text"))
-    held = stored(kept.select("print", "text"), "set-texts")
-    del wanted, kept
-    released(docs.sparkSession)
-
-    least = nodes.select("print", F.posexplode("least").alias("slot", "key"))
-    hubs = least.groupBy("slot", "key").agg(F.min("print").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    quick = least.join(hubs, ["slot", "key"]).where("print <> b").select(F.col("print").alias("a"), "b").distinct()
-    links = stored(_verified(quick, held, size, similarity), "set-links")
-    known = components(links)
-    del least, hubs, quick
-    released(docs.sparkSession)
-    rooted = shared.join(known, F.col("print") == F.col("node"), "left").select("shingle", "print", "place", F.coalesce("root", "print").alias("root"))
-    pairs = stored(rooted.repartition("shingle").sortWithinPartitions("shingle").mapInPandas(_cross_pairs(similarity), "a long, b long").distinct(), "set-pairs")
-    del rooted, known
-    released(docs.sparkSession)
-    links = links.union(stored(_verified(pairs, held, size, similarity), "set-links"))
+    own = nodes.join(shared.select("print").distinct(), "print")
+    held = stored(texts.join(own.select("print", "id"), "id").groupBy("id", "print").agg(F.first("text").alias("text")).select("print", "text"), "set-texts")
     released(docs.sparkSession)
 
+    def linked(known: DataFrame | None, leaders: int) -> DataFrame:
+        roots = nodes.select("print", "bits", F.col("print").alias("root"))
+        if known is not None:
+            roots = nodes.join(known, F.col("print") == F.col("node"), "left").select("print", "bits", F.coalesce("root", "print").alias("root"))
+        rooted = shared.join(roots, "print").select("shingle", "print", "place", "root", "bits")
+        found = rooted.repartition("shingle").sortWithinPartitions("shingle", "print").mapInPandas(_cross_pairs(similarity, leaders), "a long, b long")
+        pairs = stored(found.distinct(), "set-pairs")
+        released(docs.sparkSession)
+        out = stored(_verified(pairs, held, size, similarity), "set-links")
+        released(docs.sparkSession)
+        return out
+
+    links = linked(None, 32)
+    links = links.union(linked(components(links), 0))
     names = nodes.select("print", "id")
     edges = links.join(names.select(F.col("print").alias("a"), F.col("id").alias("id_a")), "a").join(names.select(F.col("print").alias("b"), F.col("id").alias("id_b")), "b")
     equal = facts.select("print", "id").join(names.withColumnRenamed("id", "least"), "print").where("id <> least").select(F.col("id").alias("a"), F.col("least").alias("b"))

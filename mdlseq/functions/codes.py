@@ -7,6 +7,7 @@ by the clock (fine) or by the calendar with the time of day of each later start
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 
@@ -23,6 +24,14 @@ class UnitCost:
     counters: int = 2
     miss: int = 1
 
+    @classmethod
+    def in_bits(cls, symbols: int, days: int, events: int) -> UnitCost:
+        """Whole bits instead of units: a symbol of an alphabet, a day of the stream, a microsecond of a day, a
+        count of events."""
+        bits = lambda n: max(1, math.ceil(math.log2(max(2, n))))
+        count = bits(events + 1)
+        return cls(symbol=bits(symbols), date=bits(days), time=bits(86_400_000_000), header=2 + 2 * count, entry=2 + bits(24 * days), counters=2 * count, miss=count)
+
     @property
     def event(self) -> int:
         return self.symbol + self.date + self.time

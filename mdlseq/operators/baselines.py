@@ -11,101 +11,227 @@ from mdlseq.plans.lineage import settled
 # --- sequences of item sets over transactions (cust, tid, day, items) ---
 
 
-def large_itemsets(tx: DataFrame, min_support: int, max_len: int = 2) -> DataFrame:
+def large_itemsets(tx: DataFrame, min_support: int, max_len: int | None = None) -> DataFrame:
     """(items, support): item sets that at least ``min_support`` customers bought in one transaction."""
-    ep = tx.select(F.lit("all").alias("seq_key"), "cust", F.col("items").alias("symbols"))
-    single = ep.select("cust", F.explode("symbols").alias("a")).distinct().groupBy(F.array("a").alias("items")).agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= min_support)
-    out = level = settled(single)
-    for _ in range(max_len - 1):
+    held = tx.select("cust", "items").distinct()
+    single = held.select("cust", F.explode("items").alias("a")).distinct().groupBy(F.array("a").alias("items")).agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= min_support)
+    out, size = (level := settled(single)), 1
+    while size != max_len and not level.isEmpty():
         last = F.element_at("items", -1)
         head = F.slice("items", 1, F.size("items") - 1)
         a, b = level.select(head.alias("head"), last.alias("x")), level.select(head.alias("head"), last.alias("y"))
         grown = a.join(b, "head").where("x < y").select(F.concat("head", F.array("x", "y")).alias("want"))
-        held = ep.select("cust", "symbols", F.explode("symbols").alias("s")).join(grown.withColumn("s", F.get("want", 0)), "s").where(F.size(F.array_except("want", "symbols")) == 0)
-        level = settled(held.select("cust", "want").distinct().groupBy(F.col("want").alias("items")).agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= min_support))
+        met = held.select("cust", "items", F.explode("items").alias("s")).join(grown.withColumn("s", F.get("want", 0)), "s").where(F.size(F.array_except("want", "items")) == 0)
+        level, size = settled(met.select("cust", "want").distinct().groupBy(F.col("want").alias("items")).agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= min_support)), size + 1
         out = out.union(level)
     return out
 
 
 def _mapped(tx: DataFrame, large: DataFrame) -> DataFrame:
-    """(cust, place, day, item): each transaction as the large item sets in it, named by their items."""
-    place = F.dense_rank().over(Window.partitionBy("cust").orderBy("day", "tid"))
-    rows = tx.withColumn("place", place).select("cust", "place", "day", "items", F.explode("items").alias("s"))
+    """(cust, place, day, last_day, item): each transaction as the large item sets in it, named by their items."""
+    place = F.dense_rank().over(Window.partitionBy("cust").orderBy("day", "tid", "last_day"))
+    rows = tx.withColumn("place", place).select("cust", "place", "day", "last_day", "items", F.explode("items").alias("s"))
     met = rows.join(large.select(F.col("items").alias("want"), F.get("items", 0).alias("s")), "s").where(F.size(F.array_except("want", "items")) == 0)
-    return met.select("cust", "place", "day", F.array_join("want", "+").alias("item")).distinct()
+    return met.select("cust", "place", "day", "last_day", F.array_join("want", "+").alias("item")).distinct()
 
 
-def _next_level(level: DataFrame, mapped: DataFrame, min_support: int, gap: Column | None = None) -> DataFrame:
-    """Sequences one item set longer: (cust, seq, place, day) with the earliest place of each end that allows
-    the rest (or all places, where gaps matter)."""
-    later = mapped.select("cust", F.col("place").alias("p"), F.col("day").alias("d"), "item")
-    rule = (F.col("p") > F.col("place")) if gap is None else (F.col("p") > F.col("place")) & gap
-    grown = level.join(later, "cust").where(rule).select("cust", F.concat("seq", F.array("item")).alias("seq"), F.col("p").alias("place"), F.col("d").alias("day"))
-    grown = grown.groupBy("cust", "seq").agg(F.min("place").alias("place"), F.min_by("day", "place").alias("day")) if gap is None else grown.distinct()
-    frequent = grown.groupBy("seq").agg(F.count_distinct("cust").alias("support")).where(F.col("support") >= min_support)
-    return settled(grown.join(frequent, "seq"))
-
-
-def sequences_all(tx: DataFrame, min_support: int, max_len: int = 3, max_items: int = 2) -> DataFrame:
-    """(seq, length, support): every frequent sequence, counted at every length."""
+def sequences_all(tx: DataFrame, min_support: int, max_len: int | None = None, max_items: int | None = None) -> DataFrame:
+    """(seq, length, support): every frequent sequence, counted at every length until none is frequent."""
     return _sequences(tx, min_support, max_len, max_items, None)
 
 
-def generalised_sequences(tx: DataFrame, min_support: int, min_gap: int, max_gap: int, window: int = 0, max_len: int = 3) -> DataFrame:
-    """The same with more than ``min_gap`` and at most ``max_gap`` days between neighbours, and transactions of
-    a customer at most ``window`` days apart taken as one."""
-    merged = tx
-    if window:
-        near = Window.partitionBy("cust").orderBy(F.datediff("day", F.lit("1970-01-01"))).rangeBetween(-window, 0)
-        merged = tx.withColumn("items", F.array_distinct(F.flatten(F.collect_list("items").over(near))))
-    days = F.datediff(F.col("d"), F.col("day"))
-    return _sequences(merged, min_support, max_len, 1, (days > min_gap) & (days <= max_gap))
-
-
-def _sequences(tx: DataFrame, min_support: int, max_len: int, max_items: int, gap: Column | None) -> DataFrame:
-    mapped = settled(_mapped(tx, large_itemsets(tx, min_support, max_items)))
-    first = mapped.select("cust", F.array("item").alias("seq"), "place", "day")
-    if gap is None:
-        first = first.groupBy("cust", "seq").agg(F.min("place").alias("place"), F.min_by("day", "place").alias("day"))
-    frequent = first.groupBy("seq").agg(F.count_distinct("cust").alias("support")).where(F.col("support") >= min_support)
-    level, out = settled(first.join(frequent, "seq")), None
+def generalised_sequences(
+    tx: DataFrame, min_support: int, min_gap: int, max_gap: int, window: int = 0, max_len: int | None = None, max_items: int | None = None, taxonomy: DataFrame | None = None
+) -> DataFrame:
+    """The same with more than ``min_gap`` and at most ``max_gap`` days between neighbours.  With a ``window``
+    an element may come from several transactions of a customer that are at most so many days apart: it then
+    reaches from its first to its last day, the largest gap counts from the start of an element to the end of
+    the next, the smallest from the end to the start.  With a ``taxonomy`` items bring their ancestors, and no
+    element holds an item beside its own ancestor."""
+    up = None
+    if taxonomy is not None:
+        tx, up = with_taxonomy(tx, taxonomy), taxonomy_closure(taxonomy)
+    return _sequences(tx, min_support, max_len, max_items, (min_gap, max_gap), window, up)
+
+
+def slid(tx: DataFrame, window: int) -> DataFrame:
+    """(cust, tid, day, last_day, items): the transactions, and all runs of them inside ``window`` days taken
+    as one; a run is named by its first transaction and ends on ``last_day``."""
+    days = F.datediff("day", F.lit("1970-01-01"))
+    ahead = Window.partitionBy("cust").orderBy("_d").rangeBetween(0, window)
+    rows = tx.withColumn("_d", days).withColumn("_all", F.collect_list(F.struct("_d", "day", "items")).over(ahead))
+    ends = rows.select("cust", "tid", "day", "_all", F.explode(F.array_distinct(F.transform("_all", lambda t: t["day"]))).alias("last_day"))
+    inside = F.filter("_all", lambda t: t["day"] <= F.col("last_day"))
+    return ends.select("cust", "tid", "day", "last_day", F.array_sort(F.array_distinct(F.flatten(F.transform(inside, lambda t: t["items"])))).alias("items")).distinct()
+
+
+def _sequences(tx: DataFrame, min_support: int, max_len: int | None, max_items: int | None, gaps: tuple[int, int] | None, window: int = 0, up: DataFrame | None = None) -> DataFrame:
+    """Level by level: (cust, seq, place, day, last_day) of each frequent sequence's ends; the earliest end is
+    enough without gaps, all ends are kept with them."""
+    tx = settled(slid(tx, window) if window else tx.withColumn("last_day", F.col("day")))
+    large = large_itemsets(tx, min_support, max_items)
+    if up is not None:
+        both = up.select(F.col("child").alias("x"), F.col("ancestor").alias("y"))
+        pairs = large.select("items", F.explode("items").alias("x")).join(both, "x").where(F.array_contains("items", F.col("y"))).select("items").distinct()
+        large = large.join(pairs, "items", "left_anti")
+    mapped = settled(_mapped(tx, large))
+    first = mapped.select("cust", F.array("item").alias("seq"), "place", "day", "last_day")
+    level, out, length = _frequent(first, min_support, gaps is None), None, 1
     while True:
         own = level.select("seq", F.size("seq").alias("length"), "support").distinct()
         out = own if out is None else out.union(own)
-        max_len -= 1
-        if not max_len or level.isEmpty():
+        if length == max_len or level.isEmpty():
             return out
-        level = _next_level(level.select("cust", "seq", "place", "day"), mapped, min_support, gap)
-
-
-def sequences_some(tx: DataFrame, min_support: int, max_len: int = 3, step: int = 2) -> DataFrame:
-    """The maximal sequences, with some lengths counted on the way up and the skipped ones, without what a
-    longer sequence holds already, on the way down; the same rows as the maximal ones of ``sequences_all``."""
-    every = sequences_all(tx, min_support, max_len)
-    longest = every.agg(F.max("length")).first()[0] or 0
-    counted = [n for n in range(1, longest + 1) if n % step == 1 or n == longest]
-    up = every.where(F.col("length").isin(counted))
-    down = every.where(~F.col("length").isin(counted))
-    return maximal_sequences(maximal_sequences(up).union(down).union(up).distinct())
-
-
-def sequences_dynamic(tx: DataFrame, min_support: int, max_len: int = 3, step: int = 2) -> DataFrame:
-    """The maximal sequences, where after the first ``step`` lengths sequences grow by ``step`` item sets at a
-    time, straight from the customers' own transactions, and only every ``step``-th length is counted on the
-    way up; the lengths between are counted on the way down, without what a longer sequence holds."""
-    mapped = settled(_mapped(tx, large_itemsets(tx, min_support, 2)))
-    base = sequences_all(tx, min_support, step)
-    first = mapped.select("cust", F.array("item").alias("seq"), "place", "day").groupBy("cust", "seq").agg(F.min("place").alias("place"), F.min_by("day", "place").alias("day"))
-    level, found, n = first, base, 1
-    while n < max_len and not level.isEmpty():
-        for _ in range(min(step, max_len - n)):
-            level = _next_level(level.select("cust", "seq", "place", "day"), mapped, 1)
-            n += 1
-        frequent = level.groupBy("seq").agg(F.count_distinct("cust").alias("n")).where(F.col("n") >= min_support)
-        level = settled(level.drop("support").join(frequent, "seq"))
-        found = found.union(level.select("seq", F.size("seq").alias("length"), F.col("n").alias("support")).distinct())
-    down = sequences_all(tx, min_support, max_len).where(~F.col("length").isin(list(range(1, max_len + 1, step))))
-    return maximal_sequences(found.union(down).distinct())
+        later = mapped.select("cust", F.col("place").alias("p"), F.col("day").alias("d"), F.col("last_day").alias("ld"), "item")
+        rule = F.col("p") > F.col("place")
+        if gaps is not None:
+            rule = (F.datediff(F.col("d"), F.col("last_day")) > gaps[0]) & (F.datediff(F.col("ld"), F.col("day")) <= gaps[1])
+        grown = level.join(later, "cust").where(rule).select("cust", F.concat("seq", F.array("item")).alias("seq"), F.col("p").alias("place"), F.col("d").alias("day"), F.col("ld").alias("last_day"))
+        level, length = _frequent(grown, min_support, gaps is None), length + 1
+
+
+def _frequent(ends: DataFrame, min_support: int, earliest: bool) -> DataFrame:
+    ends = ends.groupBy("cust", "seq").agg(F.min(F.struct("place", "day", "last_day")).alias("e")).select("cust", "seq", "e.*") if earliest else ends.distinct()
+    frequent = ends.groupBy("seq").agg(F.count_distinct("cust").alias("support")).where(F.col("support") >= min_support)
+    return settled(ends.join(frequent, "seq"))
+
+
+# The two variants that do not count every length share these steps over customers as lists of transactions,
+# each the set of large item sets in it.
+
+
+def _customers(tx: DataFrame, min_support: int, max_items: int | None) -> DataFrame:
+    """(cust, held, any): ``held`` the transactions in order as arrays of item set names."""
+    mapped = _mapped(tx.withColumn("last_day", F.col("day")), large_itemsets(tx, min_support, max_items))
+    placed = mapped.groupBy("cust", "place").agg(F.collect_set("item").alias("own"))
+    lists = F.transform(F.array_sort(F.collect_list(F.struct("place", "own"))), lambda x: x["own"])
+    return settled(placed.groupBy("cust").agg(lists.alias("held")).withColumn("any", F.array_distinct(F.flatten("held"))))
+
+
+def _count(cands: DataFrame, customers: DataFrame, min_support: int) -> DataFrame:
+    """(seq, support) of the candidates (seq) that enough customers hold; a customer meets the candidates that
+    begin with an item set of its own, and one fold over its transactions decides."""
+    met = customers.select("held", F.explode("any").alias("head")).join(cands.select("seq", F.get("seq", 0).alias("head")), "head")
+    reached = F.aggregate("held", F.lit(0), lambda k, own: F.when((k < F.size("seq")) & F.coalesce(F.array_contains(own, F.get("seq", k)), F.lit(False)), k + 1).otherwise(k))
+    return settled(met.where(reached == F.size("seq")).groupBy("seq").agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= min_support))
+
+
+def _joined(base: DataFrame) -> DataFrame:
+    """Candidates (seq) one longer than ``base``: two sequences that agree in all but the last place, all of
+    whose parts are in ``base``."""
+    head, last = F.slice("seq", 1, F.size("seq") - 1), F.element_at("seq", -1)
+    left, right = base.select(head.alias("head"), last.alias("a")), base.select(head.alias("head"), last.alias("b"))
+    grown = left.join(right, "head").select(F.concat("head", F.array("a", "b")).alias("seq"))
+    places = F.sequence(F.lit(1), F.size("seq"))
+    parts = F.transform(places, lambda i: F.concat(F.slice("seq", F.lit(1), i - 1), F.slice("seq", i + 1, F.size("seq"))))
+    missing = grown.select("seq", F.explode(parts).alias("part")).join(base.select(F.col("seq").alias("part")), "part", "left_anti")
+    return settled(grown.join(missing.select("seq").distinct(), "seq", "left_anti"))
+
+
+def _singles(customers: DataFrame, min_support: int) -> DataFrame:
+    return settled(customers.select(F.explode("any").alias("x")).groupBy(F.array("x").alias("seq")).agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= min_support))
+
+
+def _backward(cands: dict[int, DataFrame], counted: dict[int, DataFrame], customers: DataFrame, min_support: int) -> DataFrame:
+    """From the longest length down: lengths that were skipped are counted now, but only the candidates that no
+    longer frequent sequence holds; of the others what a longer one holds goes."""
+    out = None
+    for n in sorted(cands.keys() | counted.keys(), reverse=True):
+        if n in counted:
+            own = counted[n]
+        else:
+            open_ = cands[n].select("seq") if out is None else _outside(cands[n].select("seq"), out)
+            own = _count(open_, customers, min_support)
+        out = own if out is None else out.union(own)
+    return maximal_sequences(settled(out.withColumn("length", F.size("seq")).select("seq", "length", "support")))
+
+
+def _outside(small: DataFrame, large: DataFrame) -> DataFrame:
+    """The sequences (seq) that none of ``large`` holds."""
+    words = F.array_distinct(F.flatten(F.transform("seq", lambda s: F.split(s, r"\+"))))
+    larger = large.select(F.col("seq").alias("big"), F.explode(words).alias("w"))
+    inside = small.withColumn("w", F.element_at(F.split(F.get("seq", 0), r"\+"), 1)).join(larger, "w").where(_holds(F.col("seq"), F.col("big"))).select("seq").distinct()
+    return small.join(inside, "seq", "left_anti")
+
+
+def next_length(n: int, hit: float) -> int:
+    """How far the way up may jump: the more of the candidates were frequent, the further."""
+    return n + 1 + sum(hit >= step for step in (0.666, 0.75, 0.8, 0.85))
+
+
+def sequences_some(tx: DataFrame, min_support: int, max_items: int | None = None) -> DataFrame:
+    """(seq, length, support): the maximal frequent sequences.  On the way up some lengths are skipped, the
+    more the larger the share of frequent candidates was; candidates then grow from candidates.  On the way
+    down the skipped lengths are counted, without what a longer frequent sequence holds."""
+    customers = _customers(tx, min_support, max_items)
+    counted, cands = {1: _singles(customers, min_support)}, {}
+    wanted, n, base = 2, 1, counted[1].select("seq")
+    while True:
+        n += 1
+        grown = _joined(base)
+        size = grown.count()
+        if not size:
+            break
+        cands[n] = base = grown
+        if n == wanted:
+            counted[n] = _count(grown, customers, min_support)
+            base = counted[n].select("seq")
+            wanted = next_length(n, base.count() / size)
+    return _backward(cands, counted, customers, min_support)
+
+
+def sequences_dynamic(tx: DataFrame, min_support: int, step: int = 2, max_items: int | None = None) -> DataFrame:
+    """(seq, length, support): the maximal frequent sequences.  The first ``step`` lengths are counted; from
+    there lengths grow by ``step``, with candidates made on the fly: a frequent sequence that ends in a
+    customer before one of ``step`` places begins.  The lengths between are made from what was counted below
+    them and counted on the way down, without what a longer frequent sequence holds."""
+    customers = _customers(tx, min_support, max_items)
+    counted, cands = {1: _singles(customers, min_support)}, {}
+    for n in range(2, step + 1):
+        cands[n] = _joined(counted[n - 1].select("seq"))
+        counted[n] = _count(cands[n], customers, min_support)
+    tail = _edges(counted[step], customers, False).select("cust", F.col("seq").alias("more"), F.col("at").alias("begin"))
+    n = step
+    while not counted[n].isEmpty():
+        ends = _edges(counted[n], customers, True)
+        grown = ends.join(tail, "cust").where("at < begin").select("cust", F.concat("seq", "more").alias("seq")).distinct()
+        counted[n + step] = settled(grown.groupBy("seq").agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= min_support))
+        for between in range(n + 1, n + step):
+            base = counted[between - 1] if between - 1 in counted else cands[between - 1]
+            cands[between] = _joined(base.select("seq"))
+        n += step
+    return _backward(cands, counted, customers, min_support)
+
+
+def _edges(found: DataFrame, customers: DataFrame, first: bool) -> DataFrame:
+    """(cust, seq, at): the earliest place where a customer's occurrence of a sequence ends, or the latest one
+    where it begins."""
+    met = customers.select("cust", "held", F.explode("any").alias("head")).join(found.select("seq", F.get("seq", 0).alias("head")), "head")
+    size = F.size("seq")
+    row = F.col("held") if first else F.reverse("held")
+    want = F.col("seq") if first else F.reverse("seq")
+    met = met.withColumns({"_row": row, "_want": want})
+    state = F.struct(F.lit(0).alias("k"), F.lit(0).alias("i"), F.lit(-1).alias("at"))
+
+    def move(s, own):
+        hit = (s["k"] < size) & F.coalesce(F.array_contains(own, F.get("_want", s["k"])), F.lit(False))
+        return F.struct(F.when(hit, s["k"] + 1).otherwise(s["k"]).alias("k"), (s["i"] + 1).alias("i"), F.when(hit, s["i"]).otherwise(s["at"]).alias("at"))
+
+    met = met.withColumn("_e", F.aggregate("_row", state, move)).where(F.col("_e.k") == size)
+    at = F.col("_e.at") if first else F.size("held") - 1 - F.col("_e.at")
+    return settled(met.select("cust", "seq", at.alias("at")))
+
+
+def prefix_span(tx: DataFrame, min_support: int, max_len: int = 10) -> DataFrame:
+    """(seq, length, support) by the library's own miner, to compare with; elements joined like ours."""
+    from pyspark.ml.fpm import PrefixSpan
+
+    rows = tx.groupBy("cust").agg(F.transform(F.array_sort(F.collect_list(F.struct("day", "tid", "items"))), lambda t: t["items"]).alias("sequence")).select("sequence")
+    n = rows.count()
+    miner = PrefixSpan(minSupport=(min_support - 0.5) / max(n, 1), maxPatternLength=max_len, maxLocalProjDBSize=32_000_000)
+    found = miner.findFrequentSequentialPatterns(rows)
+    named = F.transform("sequence", lambda e: F.array_join(F.array_sort(e), "+"))
+    return found.select(named.alias("seq"), F.size("sequence").alias("length"), F.col("freq").alias("support"))
 
 
 def _holds(small: Column, large: Column) -> Column:
@@ -127,8 +253,8 @@ def maximal_sequences(found: DataFrame) -> DataFrame:
 def with_taxonomy(tx: DataFrame, taxonomy: DataFrame) -> DataFrame:
     """Transactions whose items bring all their ancestors."""
     up = taxonomy_closure(taxonomy)
-    more = tx.select("tid", F.explode("items").alias("child")).join(up, "child").groupBy("tid").agg(F.collect_set("ancestor").alias("more"))
-    joined = tx.join(more, "tid", "left")
+    more = tx.select("cust", "tid", F.explode("items").alias("child")).join(up, "child").groupBy("cust", "tid").agg(F.collect_set("ancestor").alias("more"))
+    joined = tx.join(more, ["cust", "tid"], "left")
     return joined.withColumn("items", F.array_sort(F.array_union("items", F.coalesce("more", F.array().cast("array<string>"))))).drop("more")
 
 
@@ -150,19 +276,26 @@ def parallel_episodes(wins: DataFrame, min_freq: int) -> DataFrame:
     return candidates.apriori(pooled, min_freq).select("symbols", F.col("n_ep").alias("n"))
 
 
-def serial_episodes(ev: DataFrame, width: int, min_freq: int, max_len: int = 2) -> DataFrame:
+def episode_frequency(found: DataFrame, wins: DataFrame) -> DataFrame:
+    """``found`` (with ``n``) and ``frequency``, the share of all windows (win_start) that hold the episode;
+    the windows are counted by one job."""
+    return found.withColumn("frequency", F.col("n") / F.lit(float(wins.count())))
+
+
+def serial_episodes(ev: DataFrame, width: int, min_freq: int, max_len: int | None = None) -> DataFrame:
     """(episode, n): lists of symbols that come in this order (later tick) in at least ``min_freq`` of the
-    windows of ``width`` ticks that slide by one."""
+    windows of ``width`` ticks that slide by one; longer ones until none is frequent."""
     spread = settled(ev.withColumn("win", F.explode(F.sequence(F.col("tick") - (width - 1), F.col("tick")))).select("seq_key", "win", "symbol", "tick").distinct())
     level = spread.groupBy("seq_key", "win", F.array("symbol").alias("episode")).agg(F.min("tick").alias("end"))
-    out = None
-    for _ in range(max_len):
-        own = level.groupBy("episode").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_freq)
-        level = settled(level.join(own.select("episode"), "episode"))
+    out, length = None, 0
+    while True:
+        own = settled(level.groupBy("episode").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_freq))
+        level, length = settled(level.join(own.select("episode"), "episode")), length + 1
         out = own if out is None else out.union(own)
+        if length == max_len or level.isEmpty():
+            return out
         grown = level.join(spread, ["seq_key", "win"]).where("tick > end")
         level = grown.groupBy("seq_key", "win", F.concat("episode", F.array("symbol")).alias("episode")).agg(F.min("tick").alias("end"))
-    return out
 
 
 # --- ranks and rules ---

@@ -5,42 +5,64 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from mdlseq.operators import candidates, windows
+from mdlseq.plans.lineage import settled
+
 
 def _inside(a: Column, b: Column) -> Column:
     return F.size(F.array_except(a, b)) == 0
 
 
+def _counts(wanted: DataFrame, sets: DataFrame) -> DataFrame:
+    """(seq_key, symbols, cnt): in how many windows each wanted set is; the empty set is in all."""
+    some = candidates.counted_in(wanted.where(F.size("symbols") > 0).distinct(), sets).withColumnRenamed("n_ep", "cnt")
+    return some.unionByName(sets.groupBy("seq_key").agg(F.sum("n_ep").alias("cnt")).withColumn("symbols", F.array().cast("array<string>")))
+
+
 def membership_stats(patterns: DataFrame, cands: DataFrame, sets: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(subset lists, occurrence counts, number of windows): what is kept of a run, all per key.
 
-    ``sets`` has the different window sets with their multiplicity ``n_ep``.
+    ``sets`` has the different window sets with their multiplicity ``n_ep``.  A pattern meets only the
+    candidates that begin with a symbol of its own.
     """
-    parts = cands.select("seq_key", F.col("symbols").alias("part"))
-    subsets = patterns.join(parts, "seq_key").where(_inside(F.col("part"), F.col("symbols"))).select("seq_key", "symbols", "part")
-    held = patterns.join(sets.select("seq_key", F.col("symbols").alias("inside"), "n_ep"), "seq_key").where(_inside(F.col("symbols"), F.col("inside")))
-    counts = held.groupBy("seq_key", "symbols").agg(F.sum("n_ep").alias("n_occ"))
+    parts = cands.select("seq_key", F.col("symbols").alias("part"), F.get("symbols", 0).alias("s"))
+    own = patterns.select("seq_key", "symbols", F.explode("symbols").alias("s"))
+    subsets = own.join(parts, ["seq_key", "s"]).where(_inside(F.col("part"), F.col("symbols"))).select("seq_key", "symbols", "part")
+    counts = _counts(patterns.select("seq_key", "symbols"), sets).where(F.size("symbols") > 0).withColumnRenamed("cnt", "n_occ")
     return subsets, counts, sets.groupBy("seq_key").agg(F.sum("n_ep").alias("n_windows"))
 
 
+def subset_counts(patterns: DataFrame, sets: DataFrame) -> DataFrame:
+    """(seq_key, symbols, part, cnt, n_occ): for every pattern, each part of it (the empty one too), in how many
+    windows the part is, and in how many the pattern: all that an on-line membership needs."""
+    chosen = F.expr("transform(sequence(0, shiftleft(1, size(symbols)) - 1), m -> filter(symbols, (s, i) -> bit_get(m, i) = 1))")
+    parts = patterns.select("seq_key", "symbols", F.explode(chosen).alias("part"))
+    counts = settled(_counts(parts.select("seq_key", F.col("part").alias("symbols")), sets))
+    met = parts.join(counts.withColumnRenamed("symbols", "part"), ["seq_key", "part"])
+    return met.join(counts.withColumnRenamed("cnt", "n_occ"), ["seq_key", "symbols"]).select("seq_key", "symbols", "part", "cnt", "n_occ")
+
+
 def membership(open_windows: DataFrame, patterns: DataFrame, sets: DataFrame, evidence: str = "overlap", alpha: float = 0.0) -> DataFrame:
     """(all columns of ``open_windows``, symbols, p): the probability that each pattern of the key will be in
     the window that holds ``inside`` now.
 
     ``overlap`` conditions on what window and pattern share: windows with the pattern over windows with the
     shared part.  ``full`` conditions on all of the window and falls back to ``overlap`` where no window held
-    that much.  ``alpha`` adds to both counts (twice below).
+    that much.  ``alpha`` adds to both counts (twice below).  Each different set that a probability needs is
+    counted once; windows and patterns then only look the counts up.
     """
     own = [c for c in open_windows.columns if c not in ("seq_key", "inside")]
     asked = open_windows.select("seq_key", "inside").distinct().join(patterns.select("seq_key", "symbols"), "seq_key")
-    asked = asked.withColumns({"shared": F.array_intersect("symbols", "inside"), "both": F.array_union("symbols", "inside")})
-    seen = sets.select("seq_key", F.col("symbols").alias("w"), "n_ep")
-    n = F.col("n_ep")
-    met = asked.join(seen, "seq_key").groupBy("seq_key", "inside", "symbols", "shared").agg(
-        F.sum(F.when(_inside(F.col("symbols"), F.col("w")), n).otherwise(0)).alias("with_pattern"),
-        F.sum(F.when(_inside(F.col("shared"), F.col("w")), n).otherwise(0)).alias("with_shared"),
-        F.sum(F.when(_inside(F.col("both"), F.col("w")), n).otherwise(0)).alias("with_both"),
-        F.sum(F.when(_inside(F.col("inside"), F.col("w")), n).otherwise(0)).alias("with_inside"),
-    )
+    asked = settled(asked.withColumns({"shared": F.array_sort(F.array_intersect("symbols", "inside")), "both": F.array_sort(F.array_union("symbols", "inside"))}))
+    roles = {"symbols": "with_pattern", "shared": "with_shared"} | ({"both": "with_both", "inside": "with_inside"} if evidence == "full" else {})
+    wanted = None
+    for role in roles:
+        part = asked.select("seq_key", F.col(role).alias("symbols"))
+        wanted = part if wanted is None else wanted.union(part)
+    counts = settled(_counts(wanted.distinct(), sets))
+    met = asked
+    for role, name in roles.items():
+        met = met.join(counts.select("seq_key", F.col("symbols").alias(role), F.col("cnt").alias(name)), ["seq_key", role], "left").na.fill(0, [name])
     p = (F.col("with_pattern") + alpha) / (F.col("with_shared") + 2 * alpha)
     if evidence == "full":
         p = F.when(F.col("with_inside") > 0, (F.col("with_both") + alpha) / (F.col("with_inside") + 2 * alpha)).otherwise(p)
@@ -49,16 +71,24 @@ def membership(open_windows: DataFrame, patterns: DataFrame, sets: DataFrame, ev
     return open_windows.join(out, ["seq_key", "inside"]).select("seq_key", "inside", *own, "symbols", "p")
 
 
-def open_windows(ev: DataFrame, span: int) -> DataFrame:
-    """(seq_key, eid, tick, inside): what the window holds once each event is in it."""
-    reach = F.collect_list(F.struct("tick", "eid", "symbol")).over(Window.partitionBy("seq_key").orderBy("tick").rangeBetween(-span, 0))
-    held = F.filter(reach, lambda e: (e["tick"] < F.col("tick")) | (e["eid"] <= F.col("eid")))
-    return ev.select("seq_key", "eid", "tick", F.array_sort(F.array_distinct(F.transform(held, lambda e: e["symbol"]))).alias("inside"))
+def open_windows(ev: DataFrame, span: int, alphabet: list[str] | None = None) -> DataFrame:
+    """(seq_key, eid, tick, inside): what the window holds once each event is in it.  With an ``alphabet`` a
+    symbol is inside if its last event is not before the window: a running value, and no lists."""
+    key = Window.partitionBy("seq_key")
+    if alphabet is None:
+        reach = F.collect_list(F.struct("tick", "eid", "symbol")).over(key.orderBy("tick").rangeBetween(-span, 0))
+        held = F.filter(reach, lambda e: (e["tick"] < F.col("tick")) | (e["eid"] <= F.col("eid")))
+        return ev.select("seq_key", "eid", "tick", F.array_sort(F.array_distinct(F.transform(held, lambda e: e["symbol"]))).alias("inside"))
+    order = key.orderBy("tick", "eid").rowsBetween(Window.unboundedPreceding, 0)
+    lasts = {f"_l{i}": F.last(F.when(F.col("symbol") == s, F.col("tick")), ignorenulls=True).over(order) for i, s in enumerate(sorted(alphabet))}
+    rows = ev.select("seq_key", "eid", "symbol", "tick").withColumns(lasts)
+    held = F.array(*[F.when(F.col(c) >= F.col("tick") - span, F.lit(s)) for c, s in zip(lasts, sorted(alphabet), strict=True)])
+    return rows.select("seq_key", "eid", "tick", F.filter(held, lambda s: s.isNotNull()).alias("inside"))
 
 
-def membership_replay(ev: DataFrame, span: int, patterns: DataFrame, sets: DataFrame, evidence: str = "overlap") -> DataFrame:
+def membership_replay(ev: DataFrame, span: int, patterns: DataFrame, sets: DataFrame, evidence: str = "overlap", alpha: float = 0.0) -> DataFrame:
     """Memberships at every event of a stream."""
-    return membership(open_windows(ev, span), patterns, sets, evidence)
+    return membership(open_windows(ev, span, windows.small_alphabet(ev)), patterns, sets, evidence, alpha)
 
 
 def membership_accuracy(replay: DataFrame, final: DataFrame) -> DataFrame:

@@ -8,10 +8,17 @@ from pyspark.sql import functions as F
 from mdlseq.operators.scoring import KEYS
 
 
-def permutations(occ: DataFrame) -> DataFrame:
-    """(seq_key, symbols, perm, cnt, share): orders of the symbols, by tick and then event number."""
-    by_time = F.array_sort(F.transform("own", lambda o: F.struct(o["pos"], o["symbol"])))
-    perm = F.array_join(F.transform(by_time, lambda o: o["symbol"]), ">")
+def permutations(occ: DataFrame, ties: str = "eid") -> DataFrame:
+    """(seq_key, symbols, perm, cnt, share): orders of the symbols, by tick and then event number.  With
+    ``ties="set"`` symbols of one tick have no order among them: they are joined by ``=``, by name."""
+    if ties == "set":
+        by_time = F.array_sort(F.transform("own", lambda o: F.struct(o["tick"].alias("tick"), o["symbol"].alias("symbol"))))
+        first = F.struct(F.lit(None).cast("long").alias("tick"), F.lit("").alias("perm"))
+        mark = lambda s, o: F.when(s["tick"].isNull(), "").when(s["tick"] == o["tick"], "=").otherwise(">")
+        perm = F.aggregate(by_time, first, lambda s, o: F.struct(o["tick"].alias("tick"), F.concat(s["perm"], mark(s, o), o["symbol"]).alias("perm")))["perm"]
+    else:
+        by_time = F.array_sort(F.transform("own", lambda o: F.struct(o["pos"], o["symbol"])))
+        perm = F.array_join(F.transform(by_time, lambda o: o["symbol"]), ">")
     counts = occ.groupBy(*KEYS, perm.alias("perm")).agg(F.count(F.lit(1)).alias("cnt"))
     return counts.withColumn("share", F.col("cnt") / F.sum("cnt").over(Window.partitionBy(*KEYS)))
 

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -25,26 +26,53 @@ def assign_episodes(cands: DataFrame, ep: DataFrame) -> DataFrame:
     return met.select(*KEYS, "epid", first.alias("first_pos"), "start_tick", own.alias("own"))
 
 
+def _bounds(*columns: np.ndarray) -> list[int]:
+    """Where the rows of a new group begin, and the end."""
+    change = np.zeros(max(0, len(columns[0]) - 1), dtype=bool)
+    for c in columns:
+        change |= c[1:] != c[:-1]
+    return [0, *(np.flatnonzero(change) + 1).tolist(), len(columns[0])]
+
+
 def _keep_disjoint(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     """Rows sorted by (key, symbols, epid): a row stays if all its positions are beyond those of the last row
-    kept.  Positions never fall from window to window, so that is all there is to remember."""
-    group, last = None, ()
+    kept.  Positions never fall from window to window, so that is all there is to remember, and the next row
+    that stays is found by bisection.  Rows with ``given`` were kept before; they go on, but do not leave."""
+    group, last = None, None
     for frame in frames:
-        keep = []
-        for key, name, positions in zip(frame["seq_key"], frame["name"], frame["positions"], strict=True):
-            if (key, name) != group:
-                group, last = (key, name), ()
-            fresh = not last or all(a > b for a, b in zip(positions, last, strict=True))
-            if fresh:
-                last = tuple(positions)
-            keep.append(fresh)
-        yield frame.loc[keep, ["seq_key", "name", "epid"]]
-
-
-def disjoint_occurrences(occ: DataFrame) -> DataFrame:
+        if frame.empty:
+            continue
+        keys, names, positions, given = frame["seq_key"].to_numpy(), frame["name"].to_numpy(), frame["positions"].tolist(), frame["given"].to_numpy()
+        bounds, keep = _bounds(keys, names), []
+        for a, b in zip(bounds, bounds[1:], strict=False):
+            if (keys[a], names[a]) != group:
+                group, last = (keys[a], names[a]), None
+            if b - a < 16 or given[a]:
+                for i in range(a, b):
+                    own = positions[i]
+                    if given[i]:
+                        last = own
+                    elif last is None or all(x > y for x, y in zip(own, last, strict=True)):
+                        last = own
+                        keep.append(i)
+                continue
+            own = np.stack(positions[a:b])
+            at = 0 if last is None else max(int(np.searchsorted(own[:, j], last[j], "right")) for j in range(own.shape[1]))
+            following = np.max([np.searchsorted(own[:, j], own[:, j], "right") for j in range(own.shape[1])], axis=0)
+            while at < len(own):
+                keep.append(a + at)
+                last = own[at]
+                at = int(following[at])
+        yield frame.iloc[keep][["seq_key", "name", "epid"]]
+
+
+def disjoint_occurrences(occ: DataFrame, tails: DataFrame | None = None) -> DataFrame:
     """The occurrences that share no event with an earlier one of the same candidate, earliest first; one
-    streaming pass over sorted partitions, whatever the size of a group."""
-    narrow = occ.select("seq_key", F.array_join("symbols", "\x1f").alias("name"), "epid", F.col("own.pos").alias("positions"))
+    streaming pass over sorted partitions, whatever the size of a group.  ``tails`` (seq_key, symbols,
+    positions) are the last ones kept before these windows, where a run goes on."""
+    narrow = occ.select("seq_key", F.array_join("symbols", "\x1f").alias("name"), "epid", F.col("own.pos").alias("positions"), F.lit(False).alias("given"))
+    if tails is not None:
+        narrow = narrow.unionByName(tails.select("seq_key", F.array_join("symbols", "\x1f").alias("name"), F.lit(-1).cast("long").alias("epid"), "positions", F.lit(True).alias("given")))
     kept = narrow.repartition("seq_key", "name").sortWithinPartitions("seq_key", "name", "epid").mapInPandas(_keep_disjoint, "seq_key string, name string, epid long")
     kept = kept.select("seq_key", F.split("name", "\x1f").alias("symbols"), "epid")
     return occ.join(kept, [*KEYS, "epid"])
@@ -82,14 +110,91 @@ def gap_sequence(occ: DataFrame, granularity: str = "fine", unit: int | str = HO
     return occ.select(*KEYS, (F.col("occ_no") - 2).alias("i"), gap.cast("long").alias("gap")).where("i >= 0")
 
 
+class _Series:
+    """Sums of one gap series, filled as its rows pass: for each lag the pairs' number, products, left and
+    right sides, all relative to the first gap."""
+
+    def __init__(self, max_lag: int):
+        self.n, self.total, self.squares, self.first = 0, 0.0, 0.0, None
+        self.pairs = np.zeros((4, max_lag + 1))
+        self.tail = np.zeros(0)
+
+    def add(self, gaps: np.ndarray, max_lag: int) -> None:
+        if self.first is None:
+            self.first = float(gaps[0])
+        own = gaps - self.first
+        self.n, self.total, self.squares = self.n + len(own), self.total + own.sum(), self.squares + own @ own
+        row = np.concatenate([self.tail, own])
+        for lag in range(1, min(max_lag, len(row) - 1) + 1):
+            right = row[max(lag, len(self.tail)) :]
+            left = row[max(lag, len(self.tail)) - lag : len(row) - lag]
+            self.pairs[:, lag] += (len(right), left @ right, left.sum(), right.sum())
+        self.tail = row[-max_lag:]
+
+    def result(self, max_lag: int, min_cycles: int) -> tuple[np.ndarray, np.ndarray]:
+        top = min(max_lag, self.n // min_cycles, self.n - 1)
+        mean = self.total / self.n
+        var = self.squares / self.n - mean * mean
+        if top < 1 or var <= 1e-12 * max(1.0, self.squares / self.n):
+            return np.zeros(0, dtype=int), np.zeros(0)
+        count, product, left, right = self.pairs[:, 1 : top + 1]
+        return np.arange(1, top + 1), (product - mean * (left + right) + count * mean * mean) / count / var
+
+
+def _autocorrelate(max_lag: int, min_cycles: int):
+    def of_partition(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        group, series = None, None
+
+        def done(out):
+            if series is not None:
+                lags, r = series.result(max_lag, min_cycles)
+                out[0] += [group[0]] * len(lags)
+                out[1] += [group[1]] * len(lags)
+                out[2].append(lags)
+                out[3].append(r)
+
+        def frame_of(out):
+            return pd.DataFrame({"seq_key": pd.Series(out[0], dtype="object"), "name": pd.Series(out[1], dtype="object"), "lag": np.concatenate([*out[2], np.zeros(0, dtype=int)]).astype("int32"), "r": np.concatenate([*out[3], np.zeros(0)])})
+
+        for frame in frames:
+            if frame.empty:
+                continue
+            out = [[], [], [], []]
+            keys, names, gaps = frame["seq_key"].to_numpy(), frame["name"].to_numpy(), frame["gap"].to_numpy(dtype=np.float64)
+            bounds = _bounds(keys, names)
+            for a, b in zip(bounds, bounds[1:], strict=False):
+                if (keys[a], names[a]) != group:
+                    done(out)
+                    group, series = (keys[a], names[a]), _Series(max_lag)
+                series.add(gaps[a:b], max_lag)
+            yield frame_of(out)
+        out = [[], [], [], []]
+        done(out)
+        yield frame_of(out)
+
+    return of_partition
+
+
 def autocorrelation(gaps: DataFrame, max_lag: int = 60, min_cycles: int = 2) -> DataFrame:
-    """(seq_key, symbols, lag, r): mean of products at each lag over the variance; none without variance."""
-    per = gaps.groupBy(*KEYS).agg(F.count(F.lit(1)).alias("m"), F.avg("gap").alias("mean"), F.var_pop("gap").alias("var"))
-    per = per.where("var > 0").withColumn("lag", F.explode(F.expr(f"sequence(1, cast(greatest(least({max_lag}, m div {min_cycles}), 1) as int))"))).where(F.col("lag") <= F.floor(F.col("m") / min_cycles))
-    left = gaps.join(per, KEYS).withColumn("j", F.col("i") + F.col("lag"))
-    right = gaps.select(*KEYS, F.col("i").alias("j"), F.col("gap").alias("other"))
-    product = (F.col("gap") - F.col("mean")) * (F.col("other") - F.col("mean"))
-    return left.join(right, [*KEYS, "j"]).groupBy(*KEYS, "lag").agg((F.avg(product) / F.first("var")).alias("r"))
+    """(seq_key, symbols, lag, r): mean of products at each lag over the variance; none without variance.
+
+    One pass over sorted partitions: a series' sums for all lags fill as its rows pass, and only its last
+    ``max_lag`` gaps are remembered, however long it is."""
+    narrow = gaps.select("seq_key", F.array_join("symbols", "\x1f").alias("name"), "i", "gap")
+    found = narrow.repartition("seq_key", "name").sortWithinPartitions("seq_key", "name", "i").mapInPandas(_autocorrelate(max_lag, min_cycles), "seq_key string, name string, lag int, r double")
+    return found.select("seq_key", F.split("name", "\x1f").alias("symbols"), "lag", "r")
+
+
+def match_share(gaps: DataFrame, max_lag: int = 60, min_cycles: int = 2) -> DataFrame:
+    """(seq_key, symbols, lag, r): the share of gaps equal to the one ``lag`` later, another score of a lag;
+    every gap meets the later ones of its own series in one window, so no pairs are joined."""
+    order = Window.partitionBy(*KEYS).orderBy("i").rowsBetween(1, max_lag)
+    part = Window.partitionBy(*KEYS)
+    varied = gaps.withColumns({"m": F.count(F.lit(1)).over(part), "lo": F.min("gap").over(part), "hi": F.max("gap").over(part)}).where("lo < hi")
+    ahead = varied.withColumn("ahead", F.collect_list("gap").over(order))
+    pairs = ahead.select(*KEYS, "m", "gap", F.posexplode("ahead").alias("place", "other")).withColumn("lag", F.col("place") + 1)
+    pairs = pairs.where(F.col("lag") <= F.floor(F.col("m") / min_cycles))
+    return pairs.groupBy(*KEYS, "lag").agg(F.avg((F.col("gap") == F.col("other")).cast("double")).alias("r"))
 
 
 def best_period(gaps: DataFrame, acf: DataFrame, min_cycles: int = 2) -> DataFrame:
@@ -114,9 +219,10 @@ def mistakes(gaps: DataFrame, mu: DataFrame, tolerance: int = 0) -> DataFrame:
     return gaps.join(whole, KEYS).groupBy(*KEYS, "period", "mu").agg(F.sum(off).alias("mistakes"))
 
 
-def periodicity(occ: DataFrame, granularity: str, unit: int | str, tolerance: int = 0, max_lag: int = 60, min_cycles: int = 2) -> DataFrame:
+def periodicity(occ: DataFrame, granularity: str, unit: int | str, tolerance: int = 0, max_lag: int = 60, min_cycles: int = 2, period_by: str = "autocorrelation") -> DataFrame:
     gaps = settled(gap_sequence(occ, granularity, unit))
-    period = best_period(gaps, autocorrelation(gaps, max_lag, min_cycles), min_cycles)
+    scored = (match_share if period_by == "match" else autocorrelation)(gaps, max_lag, min_cycles)
+    period = best_period(gaps, scored, min_cycles)
     return mistakes(gaps, interval_template(gaps, period), tolerance)
 
 
@@ -128,7 +234,7 @@ def canonical_rotation(mu: Column) -> Column:
 
 def compression(
     occ: DataFrame, totals: DataFrame, scope: str = "stream", codes=("fine", "coarse", "frequency"), fine_unit: int = HOUR, coarse: str | None = "day",
-    tolerance: int = 0, max_zero_share: float | None = 0.5, cost: UnitCost = UNITS,
+    tolerance: int = 0, max_zero_share: float | None = 0.5, cost: UnitCost = UNITS, max_lag: int = 60, min_cycles: int = 2, period_by: str = "autocorrelation",
 ) -> DataFrame:
     """(seq_key, symbols, n, saving_fine, saving_coarse, saving_frequency, ratio_*, encoding, saving, ratio,
     period, intervals, mistakes, kind): every candidate's codes and its best one.  ``totals`` has the number of
@@ -142,7 +248,7 @@ def compression(
         if code not in codes or unit is None:
             base = base.withColumns({f"{code}_mu": F.lit(None).cast("array<long>"), f"{code}_k": F.lit(None).cast("long"), f"saving_{code}": F.lit(None).cast("long")})
             continue
-        found = periodicity(occ, code, unit, tolerance)
+        found = periodicity(occ, code, unit, tolerance, max_lag, min_cycles, period_by)
         zeros = F.size(F.filter("mu", lambda g: g == 0)) / F.size("mu")
         ok = zeros < 1 if code == "fine" or max_zero_share is None else (zeros < 1) & (zeros <= max_zero_share)
         found = found.where(ok).select(*KEYS, F.col("mu").alias(f"{code}_mu"), F.col("mistakes").alias(f"{code}_k"))

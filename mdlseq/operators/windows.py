@@ -70,25 +70,65 @@ def maximal_episodes(ev: DataFrame, span: int | None, cap: int | None = None) ->
     return ends.select("seq_key", epid.alias("epid"), F.col("left").alias("first_pos"), F.col("pos").alias("last_pos"), "start_tick", F.col("tick").alias("stop_tick"))
 
 
-def maximal_episodes_halo(ev: DataFrame, span: int, bucket: int) -> DataFrame:
-    """The windows of ``maximal_episodes(ev, span)`` where a key may be as large as the whole stream.
+def _dealt(ev: DataFrame, span: int | None, cap: int | None, bucket: int) -> DataFrame:
+    """Events with exact positions, copied into the buckets that must see them: ``home`` is an event's own
+    bucket, and a bucket also holds what follows it within the span (or the capacity).  ``_before`` is the
+    tick of the last event before the bucket."""
+    rows = exact_positions(ev, bucket)
+    axis, reach = ("tick", span) if span is not None else ("pos", (cap or 1) - 1)
+    if bucket < reach:
+        raise ValueError("a bucket must not be shorter than the span or the capacity")
+    rows = rows.withColumn("home", F.floor(F.col(axis) / bucket))
+    edges = rows.groupBy("seq_key", "home").agg(F.max("tick").alias("_last"))
+    before = F.lag("_last").over(Window.partitionBy("seq_key").orderBy("home"))
+    edges = edges.select("seq_key", F.col("home").alias("bucket"), before.alias("_before"))
+    spread = rows.withColumn("bucket", F.explode(F.array_distinct(F.array(F.floor((F.col(axis) - reach) / bucket), "home"))))
+    return spread.join(edges, ["seq_key", "bucket"])
+
+
+def _heads(rows: DataFrame, by: list[str], span: int | None, cap: int | None, extra: dict) -> DataFrame:
+    """Maximal windows at their first events.
+
+    ``right`` is the last place that the window from an event reaches; the window is maximal if the one from
+    the event before does not reach as far.  Both frames, and any of ``extra``, run over one order, latest
+    event first.
+    """
+    part = Window.partitionBy(*by)
+    order, reach = part.orderBy(F.desc("tick"), F.desc("eid")), part.orderBy(F.desc("tick"))
+    if span is not None:
+        right, stop = F.max("pos").over(reach.rangeBetween(-span, 0)), F.max("tick").over(reach.rangeBetween(-span, 0))
+    else:
+        right, stop = F.max("pos").over(part), F.max("tick").over(part)
+    rows = rows.withColumns({"_right": right, "_stop": stop, "_prev": F.lead("tick").over(order)} | {n: f.over(order.rowsBetween(Window.unboundedPreceding, 0)) for n, f in extra.items()})
+    if cap is not None:
+        at_cap = F.lag("tick", cap - 1).over(order) if cap > 1 else F.col("tick")
+        rows = rows.withColumn("_at_cap", at_cap)
+        short = F.col("_right") > F.col("pos") + (cap - 1)
+        rows = rows.withColumns({"_stop": F.when(short, F.col("_at_cap")).otherwise(F.col("_stop")), "_right": F.when(short, F.col("pos") + (cap - 1)).otherwise(F.col("_right"))})
+    prev = F.coalesce("_prev", "_before") if "_before" in rows.columns else F.col("_prev")
+    longer = prev.isNull()
+    if span is not None:
+        longer = longer | (F.col("_stop") > prev + span)
+    if cap is not None:
+        longer = longer | (F.col("_right") > F.col("pos") + (cap - 2))
+    return rows.where(longer)
+
 
-    Time is cut into buckets of ``bucket`` >= ``span`` ticks; each bucket also sees the events of the span
-    before it and the first event after it, so every window is decided inside the bucket of its last event.
-    Positions come from counts of buckets.
+def maximal_episodes_halo(ev: DataFrame, span: int | None, bucket: int, cap: int | None = None) -> DataFrame:
+    """The windows of ``maximal_episodes(ev, span, cap)`` where a key may be as large as the whole stream.
+
+    Time (or places, without a span) is cut into buckets; each also sees the events that follow within the
+    span, so every window is decided inside the bucket of its first event.  Positions come from counts of
+    buckets.
     """
-    if bucket < span:
-        raise ValueError("a bucket must not be shorter than the span")
-    rows = exact_positions(ev, bucket).withColumn("home", F.floor(F.col("tick") / bucket))
-    late = rows.withColumn("bucket", F.explode(F.array_distinct(F.array("home", F.floor((F.col("tick") + span) / bucket)))))
-    order = Window.partitionBy("seq_key", "bucket").orderBy("pos")
-    reach = Window.partitionBy("seq_key", "bucket").orderBy("tick").rangeBetween(-span, 0)
-    own = late.withColumns({"left": F.min("pos").over(reach), "start_tick": F.min("tick").over(reach), "_next": F.lead("tick").over(order)}).where("home = bucket")
-    heads = own.groupBy("seq_key", "bucket").agg(F.min("tick").alias("tick"))
-    follow = heads.select("seq_key", "bucket", F.lead("tick").over(Window.partitionBy("seq_key").orderBy("bucket")).alias("_head"))
-    own = own.join(follow, ["seq_key", "bucket"]).withColumn("_next", F.coalesce("_next", "_head"))
-    ends = own.where(F.col("_next").isNull() | (F.col("_next") - F.col("start_tick") > span))
-    return ends.select("seq_key", F.col("left").alias("first_pos"), F.col("pos").alias("last_pos"), "start_tick", F.col("tick").alias("stop_tick"))
+    rows = _heads(_dealt(ev, span, cap, bucket), ["seq_key", "bucket"], span, cap, {}).where("home = bucket")
+    return rows.select("seq_key", F.col("pos").alias("first_pos"), F.col("_right").alias("last_pos"), F.col("tick").alias("start_tick"), F.col("_stop").alias("stop_tick"))
+
+
+def small_alphabet(ev: DataFrame, most: int = 62) -> list[str] | None:
+    """The symbols in order; None if there are more than ``most``."""
+    found = ev.select("symbol").distinct().limit(most + 1).collect()
+    return sorted(r.symbol for r in found) if len(found) <= most else None
 
 
 def episode_events(ev: DataFrame, ep: DataFrame) -> DataFrame:
@@ -97,13 +137,31 @@ def episode_events(ev: DataFrame, ep: DataFrame) -> DataFrame:
     return places.join(with_positions(ev).select("seq_key", "pos", "eid", "symbol", "tick"), ["seq_key", "pos"])
 
 
-def episode_sets(ev: DataFrame, span: int | None, cap: int | None = None) -> DataFrame:
-    """The windows with ``symbols`` (sorted, distinct) and ``firsts``, the first event of each symbol as
-    (symbol, pos, eid, tick) in the order of the symbols."""
-    ep = maximal_episodes(ev, span, cap)
-    first = episode_events(ev, ep).groupBy("seq_key", "epid", "symbol").agg(F.min(F.struct("pos", "eid", "tick")).alias("f"), F.min("start_tick").alias("start_tick"))
-    one = F.struct("symbol", F.col("f.pos").alias("pos"), F.col("f.eid").alias("eid"), F.col("f.tick").alias("tick"))
-    return first.groupBy("seq_key", "epid").agg(F.min("start_tick").alias("start_tick"), F.array_sort(F.collect_list(one)).alias("firsts")).withColumn("symbols", F.col("firsts.symbol"))
+def episode_sets(ev: DataFrame, span: int | None, cap: int | None = None, alphabet: list[str] | None = None, bucket: int | None = None) -> DataFrame:
+    """(seq_key, epid, start_tick, first_pos, firsts, symbols): the windows with ``symbols`` (sorted, distinct)
+    and ``firsts``, the first event of each symbol as (symbol, pos, eid, tick) in the order of the symbols.
+
+    With an ``alphabet`` the windows' contents are never touched: the next event of each symbol is a running
+    value over the events, latest first.  With ``bucket`` (ticks) no window function runs over a whole key;
+    ``epid`` is the first place of the window there, which keeps the order.  Without an alphabet windows meet
+    their events in an equi-join on positions.
+    """
+    if alphabet is None:
+        ep = maximal_episodes(ev, span, cap)
+        first = episode_events(ev, ep).groupBy("seq_key", "epid", "symbol").agg(F.min(F.struct("pos", "eid", "tick")).alias("f"), F.min("start_tick").alias("start_tick"), F.min("first_pos").alias("first_pos"))
+        one = F.struct("symbol", F.col("f.pos").alias("pos"), F.col("f.eid").alias("eid"), F.col("f.tick").alias("tick"))
+        out = first.groupBy("seq_key", "epid").agg(F.min("start_tick").alias("start_tick"), F.min("first_pos").alias("first_pos"), F.array_sort(F.collect_list(one)).alias("firsts"))
+        return out.withColumn("symbols", F.col("firsts.symbol"))
+    here = F.struct("symbol", "pos", "eid", "tick")
+    nexts = {f"_n{i}": F.last(F.when(F.col("symbol") == s, here), ignorenulls=True) for i, s in enumerate(sorted(alphabet))}
+    if bucket is None:
+        heads = _heads(with_positions(ev), ["seq_key"], span, cap, nexts)
+        epid = F.row_number().over(Window.partitionBy("seq_key").orderBy("pos")).cast("long")
+    else:
+        heads, epid = _heads(_dealt(ev, span, cap, bucket), ["seq_key", "bucket"], span, cap, nexts).where("home = bucket"), F.col("pos")
+    held = F.filter(F.array(*nexts), lambda f: f.isNotNull() & (f["pos"] <= F.col("_right")))
+    out = heads.select("seq_key", epid.alias("epid"), F.col("tick").alias("start_tick"), F.col("pos").alias("first_pos"), held.alias("firsts"))
+    return out.withColumn("symbols", F.col("firsts.symbol"))
 
 
 def symbol_masks(ev: DataFrame, span: int, alphabet: list[str]) -> DataFrame:

@@ -1,8 +1,6 @@
-"""Names of the queries and their DuckDB counterparts; the query modules fill both."""
+"""All queries: importing this module fills the registry."""
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
-
-from mdlseq.plans import core_queries, more_queries, operator_queries  # noqa: E402, F401
+from mdlseq.plans import core_queries, experiment_queries, more_queries, operator_queries, stream_queries  # noqa: F401
+from mdlseq.plans.registry import ORACLES, QUERIES  # noqa: F401

@@ -5,26 +5,18 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from mdlseq.functions.codes import UnitCost
 from mdlseq.functions.single import DAY, HOUR, Options
 from mdlseq.operators import candidates, mining, scoring, windows
 from mdlseq.plans import sql
-from mdlseq.plans.catalog import ORACLES, QUERIES
+from mdlseq.plans.lineage import settled
+from mdlseq.plans.registry import ORACLES, query
 from mdlseq.sources import sequences
 
 SIX, WEEKS = 6 * HOUR, 90 * DAY
 SETTINGS = {"s1": SIX, "s2": 15 * 60_000_000, "s4": WEEKS, "s5": DAY, "s6": 2, "s3b": SIX, "s5c": DAY, "s10": 30}
 
 
-def query(name: str, oracle: str | None = None):
-    def register(f):
-        QUERIES[name] = f
-        if oracle:
-            ORACLES[name] = oracle
-        return f
-
-    return register
-
-
 def named(df: DataFrame) -> DataFrame:
     return df.withColumn("symbols", F.array_join("symbols", ","))
 
@@ -45,12 +37,22 @@ def _windows(name: str, seq: str, span: int | None, cap: int | None) -> None:
 for _name, _seq, _span, _cap in (
     ("windows_span_s1", "s1", SIX, None), ("windows_span_s2", "s2", SETTINGS["s2"], None), ("windows_span_s3", "s3", SETTINGS["s2"], None), ("windows_span_s3b", "s3b", SIX, None),
     ("windows_span_s4_ties", "s4", WEEKS, None), ("windows_span_s5", "s5", DAY, None), ("windows_span_s5c", "s5c", DAY, None), ("windows_span_s6_int", "s6", 2, None),
-    ("windows_span_s8", "s8", 4, None), ("windows_span_s9", "s9", 10, None), ("windows_span_s10", "s10", 30, None), ("windows_cap_s1", "s1", None, 4), ("windows_cap_s7", "s7", None, 5),
+    ("windows_span_s5b", "s5b", DAY, None), ("windows_span_s8", "s8", 4, None), ("windows_span_s9", "s9", 10, None), ("windows_span_s10", "s10", 30, None),
+    ("windows_cap_s1", "s1", None, 4), ("windows_cap_s7", "s7", None, 5), ("windows_cap_s11", "s11", None, 5),
     ("windows_both_s1", "s1", DAY, 3), ("windows_unbounded_s6", "s6", None, None),
 ):
     _windows(_name, _seq, _span, _cap)
 
 query("windows_halo_s2", ORACLES["windows_span_s2"])(lambda spark, d: windows.maximal_episodes_halo(sequences.s2(spark, d), SETTINGS["s2"], DAY).select(*WINDOW_COLUMNS))
+_windows("windows_both_s2", "s2", SETTINGS["s2"], 3)
+query("windows_halo_cap_s2", ORACLES["windows_both_s2"])(lambda spark, d: windows.maximal_episodes_halo(sequences.s2(spark, d), SETTINGS["s2"], DAY, 3).select(*WINDOW_COLUMNS))
+query("windows_halo_cap_s7", ORACLES["windows_cap_s7"])(lambda spark, d: windows.maximal_episodes_halo(sequences.s7(spark, d), None, 500, 5).select(*WINDOW_COLUMNS))
+query("symbols_s3b", f"SELECT symbol, CAST(row_number() OVER (ORDER BY symbol) - 1 AS INTEGER) AS sid FROM (SELECT DISTINCT symbol FROM ({sql.SEQUENCES['s3b']}))")(
+    lambda spark, d: sequences.encode_symbols(sequences.s3b(spark, d))[1]
+)
+query("positions_s2", f"SELECT seq_key, eid, row_number() OVER (PARTITION BY seq_key ORDER BY tick, eid) AS pos FROM ({sql.SEQUENCES['s2']})")(
+    lambda spark, d: windows.exact_positions(sequences.s2(spark, d), DAY).select("seq_key", "eid", "pos")
+)
 query(
     "window_trace_s6",
     f"""WITH {sql.windows('s6', 2)}, held AS (SELECT f.seq_key, f.pos, f.symbol, string_agg(e.symbol, ',' ORDER BY e.pos) AS "window", f.start_tick, f.tick AS stop_tick, f.lft
@@ -59,7 +61,7 @@ SELECT seq_key, pos, symbol, "window", start_tick, stop_tick, CASE WHEN lft > la
 )(lambda spark, d: windows.window_trace(sequences.s6(spark, d), 2))
 for _seq in ("s1", "s5"):
     query(f"window_sets_{_seq}", f"WITH {sql.closed(_seq, SETTINGS[_seq])} SELECT seq_key, {sql.names('mask')} AS symbols, c AS n_ep FROM distinct_sets")(
-        lambda spark, d, s=_seq: named(candidates.initial_candidates(windows.episode_sets(source(s)(spark, d), SETTINGS[s])))
+        lambda spark, d, s=_seq: named(candidates.initial_candidates(_sets(s, spark, d)))
     )
 query(
     "sliding_windows_s6",
@@ -68,20 +70,8 @@ FROM (SELECT *, unnest(range(tick - 2, tick + 1)) AS s FROM ({sql.SEQUENCES['s6'
 )(lambda spark, d: named(windows.sliding_windows(sequences.s6(spark, d), 3)))
 
 
-def _alphabet(ev: DataFrame) -> list[str]:
-    return [r.symbol for r in ev.select("symbol").distinct().orderBy("symbol").limit(17).collect()]
-
-
 def _closed(seq: str):
-    def run(spark, d):
-        ev = source(seq)(spark, d)
-        letters = _alphabet(ev)
-        masks = windows.symbol_masks(ev, SETTINGS[seq], letters)
-        out = candidates.closure_by_mask(masks, letters)
-        held = F.filter(F.array(*[F.when(F.col("mask").bitwiseAND(F.lit(1 << i)) != 0, s) for i, s in enumerate(letters)]), lambda s: s.isNotNull())
-        return out.select("seq_key", F.array_join(held, ",").alias("symbols"), "n_ep")
-
-    return run
+    return lambda spark, d: named(candidates.closed_candidates(source(seq)(spark, d), SETTINGS[seq]))
 
 
 for _seq in ("s1", "s2", "s4", "s5", "s5c", "s10"):
@@ -89,12 +79,13 @@ for _seq in ("s1", "s2", "s4", "s5", "s5c", "s10"):
 
 
 def _sets(seq: str, spark, d) -> DataFrame:
-    return windows.episode_sets(source(seq)(spark, d), SETTINGS[seq])
+    ev = source(seq)(spark, d)
+    return windows.episode_sets(ev, SETTINGS[seq], None, windows.small_alphabet(ev))
 
 
 @query("closed_candidates_arrays_s1", ORACLES["closed_candidates_s1"])
 def _closed_arrays(spark, d):
-    ep = _sets("s1", spark, d)
+    ep = settled(windows.episode_sets(sequences.s1(spark, d), SIX))
     return named(candidates.supports(candidates.intersection_closure(ep), ep))
 
 
@@ -128,11 +119,46 @@ def _remainders(spark, d):
     return named(candidates.difference_candidates(chosen, closed))
 
 
-query("redundant_candidates_s1", "SELECT CAST('' AS VARCHAR) AS seq_key, '' AS symbols WHERE false")(
-    lambda spark, d: named(candidates.redundant_candidates(candidates.intersection_closure(ep := _sets("s1", spark, d)), ep))
+_REDUNDANT = f"""WITH {sql.closed('s1', SIX)}, every AS MATERIALIZED (SELECT seq_key, x, sum(c) AS n FROM distinct_sets JOIN masks ON mask & x = x GROUP BY ALL)
+SELECT DISTINCT a.seq_key, {sql.names('a.x')} AS symbols FROM every a JOIN every b ON a.seq_key = b.seq_key AND a.n = b.n AND b.x & a.x = a.x AND b.x <> a.x"""
+
+
+@query("redundant_candidates_s1", _REDUNDANT)
+def _redundant(spark, d):
+    """What the closure leaves out: of all sets, those with a larger one of the same windows."""
+    ep = settled(_sets("s1", spark, d))
+    return named(candidates.redundant_candidates(candidates.powerset_candidates(ep), ep))
+
+
+@query("redundant_closed_s1", f"WITH {sql.closed('s1', SIX)} SELECT c.seq_key, count(*) AS n_closed, 0 AS n_redundant FROM cand c GROUP BY ALL")
+def _none_redundant(spark, d):
+    """None of the closed candidates is redundant."""
+    ep = settled(_sets("s1", spark, d))
+    closed = settled(candidates.intersection_closure(ep))
+    bad = candidates.redundant_candidates(closed, ep).withColumn("bad", F.lit(1))
+    return closed.join(bad, ["seq_key", "symbols"], "left").groupBy("seq_key").agg(F.count(F.lit(1)).alias("n_closed"), F.coalesce(F.sum("bad"), F.lit(0)).cast("int").alias("n_redundant"))
+
+
+@query(
+    "remainders_maximal_s1",
+    f"""WITH {sql.closed('s1', SIX)}, picked AS (SELECT CAST(sum(bit) AS BIGINT) AS p FROM sym WHERE symbol IN ('click', 'view'))
+SELECT DISTINCT s.seq_key, {sql.names('(s.mask - p)')} AS symbols FROM distinct_sets s, picked WHERE s.mask & p = p AND s.mask <> p AND NOT EXISTS (SELECT 1 FROM cand o WHERE o.seq_key = s.seq_key AND o.x = s.mask - p)""",
+)
+def _maximal_remainders(spark, d):
+    ep = settled(_sets("s1", spark, d))
+    own = ep.select("seq_key", "symbols").distinct().withColumn("origin", F.lit("maximal"))
+    closed = settled(candidates.intersection_closure(ep)).join(own, ["seq_key", "symbols"], "left")
+    chosen = closed.select("seq_key").distinct().withColumn("symbols", F.array(F.lit("click"), F.lit("view")))
+    return named(candidates.difference_candidates(chosen, closed, source="maximal"))
+
+
+query("closed_fpgrowth_s1", f"WITH {sql.closed('s1', SIX)}, pooled AS (SELECT mask, count(*) AS c FROM ep GROUP BY ALL) SELECT 'all' AS seq_key, {sql.names('x')} AS symbols, CAST(sum(c) AS BIGINT) AS n_ep FROM pooled JOIN masks ON mask & x = x GROUP BY x HAVING bit_and(mask) = x")(
+    lambda spark, d: named(candidates.closed_by_fpgrowth(_sets("s1", spark, d)))
 )
+
+
 query(
-    "check_order_s5", f"""SELECT seq_key, eid, tick, before, before - tick AS late_by FROM (SELECT *, lag(tick) OVER (PARTITION BY seq_key ORDER BY eid) AS before FROM ({sql.SEQUENCES['s4']})) WHERE tick < before"""
+    "check_order_s4", f"""SELECT seq_key, eid, tick, before, before - tick AS late_by FROM (SELECT *, lag(tick) OVER (PARTITION BY seq_key ORDER BY eid) AS before FROM ({sql.SEQUENCES['s4']})) WHERE tick < before"""
 )(lambda spark, d: windows.check_order(sequences.s4(spark, d)).select("seq_key", "eid", "tick", "before", "late_by"))
 query(
     "gap_sessions_s1",
@@ -142,7 +168,7 @@ query(
 
 
 def occurrences(seq: str, spark, d, anchor: str = "episode") -> DataFrame:
-    ep = _sets(seq, spark, d)
+    ep = settled(_sets(seq, spark, d))
     cands = candidates.intersection_closure(ep)
     return scoring.with_anchor(scoring.disjoint_occurrences(scoring.assign_episodes(cands, ep)), anchor)
 
@@ -165,18 +191,31 @@ query("autocorrelation_s1", f"{_FINE} SELECT seq_key, {sql.names('x')} AS symbol
 
 
 def _gaps_and_period(spark, d):
-    gaps = scoring.gap_sequence(occurrences("s1", spark, d))
+    gaps = settled(scoring.gap_sequence(occurrences("s1", spark, d)))
     return gaps, scoring.best_period(gaps, scoring.autocorrelation(gaps))
 
 
+def _templates(spark, d):
+    gaps, period = _gaps_and_period(spark, d)
+    return scoring.mistakes(gaps, scoring.interval_template(gaps, period))
+
+
+query(
+    "match_share_s1",
+    f"""{_FINE} SELECT a.seq_key, {sql.names('a.x')} AS symbols, CAST(l.lag AS INTEGER) AS lag, round(avg(CASE WHEN a.gap = b.gap THEN 1.0 ELSE 0.0 END), 6) AS r FROM t_lag l
+  JOIN g a ON a.seq_key = l.seq_key AND a.x = l.x JOIN g b ON b.seq_key = a.seq_key AND b.x = a.x AND b.i = a.i + l.lag GROUP BY a.seq_key, a.x, l.lag""",
+)(lambda spark, d: named(scoring.match_share(scoring.gap_sequence(occurrences("s1", spark, d)))).withColumn("r", F.round("r", 6)))
+query(
+    "rotations_s1",
+    f"""{_FINE} SELECT seq_key, {sql.names('x')} AS symbols, (SELECT min(r) FROM (SELECT mu[i + 1:] || mu[:i] AS r FROM (SELECT unnest(range(len(mu))) AS i))) AS rotated FROM t_mu""",
+)(lambda spark, d: named(_templates(spark, d)).select("seq_key", "symbols", scoring.canonical_rotation(F.col("mu")).alias("rotated")))
 query("best_period_s1", f"{_FINE} SELECT seq_key, {sql.names('x')} AS symbols, period FROM t_period")(lambda spark, d: named(_gaps_and_period(spark, d)[1]))
 query("template_s1", f"{_FINE} SELECT seq_key, {sql.names('x')} AS symbols, period, CAST(phase AS INTEGER) AS phase, mu FROM t_mode")(lambda spark, d: named(scoring.interval_template(*_gaps_and_period(spark, d))))
 
 
 @query("mistakes_s1", f"{_FINE} SELECT seq_key, {sql.names('x')} AS symbols, period, list_aggregate(mu, 'string_agg', ',') AS mu, k AS mistakes FROM t_mu")
 def _mistakes(spark, d):
-    gaps, period = _gaps_and_period(spark, d)
-    return named(scoring.mistakes(gaps, scoring.interval_template(gaps, period))).withColumn("mu", F.array_join("mu", ","))
+    return named(_templates(spark, d)).withColumn("mu", F.array_join("mu", ","))
 
 
 RATIO_COLUMNS = ["seq_key", "symbols", "n", "saving_fine", "saving_coarse", "saving_frequency", "encoding", "ratio"]
@@ -203,14 +242,64 @@ _ratios("ratios_s4", "s4", "stream", "episode", DAY, "month")
 _ratios("ratios_s6", "s6", "stream", "episode", 1, None)
 
 OPTIONS = {"s1": Options(span=SIX), "s2": Options(span=SETTINGS["s2"]), "s4": Options(span=WEEKS, fine_unit=DAY, coarse="month"), "s6": Options(span=2, fine_unit=1, coarse=None)}
+UNITS_OF = {"s1": {}, "s2": {}, "s4": {"fine_unit": DAY, "coarse": "month"}, "s6": {"fine_unit": 1, "coarse": None}}
+
+
+def rounded(df: DataFrame) -> DataFrame:
+    return df.withColumn("ratio", F.round("ratio", 6))
+
+
 for _seq in ("s1", "s4", "s6"):
-    query(f"interesting_{_seq}")(lambda spark, d, s=_seq: mining.mine_grouped(source(s)(spark, d), OPTIONS[s]))
-query("interesting_s2")(lambda spark, d: mining.mine_stream(sequences.s2(spark, d), OPTIONS["s2"]).interesting)
-query("residual_s1")(lambda spark, d: mining.residual(ev := sequences.s1(spark, d), mining.mine_grouped(ev, OPTIONS["s1"], "occurrences")).drop("ts"))
-query("overall_compression_s1")(lambda spark, d: mining.overall_compression(ev := sequences.s1(spark, d), mining.mine_grouped(ev, OPTIONS["s1"])))
-query("interesting_trim_s1")(lambda spark, d: mining.mine_grouped(sequences.s1(spark, d), Options(span=SIX, overlap="trim")))
-query("interesting_literal_s1")(lambda spark, d: mining.mine_grouped(sequences.s1(spark, d), Options(span=SIX, occurrences="episodes", min_saving=None)))
-query("interesting_frequency_only_s1")(lambda spark, d: mining.mine_grouped(sequences.s1(spark, d), Options(span=SIX, codes=("frequency",))))
-query("interesting_bag_pattern_scope_s1")(lambda spark, d: mining.mine_grouped(sequences.s1(spark, d), Options(span=SIX, scope="pattern", anchor="pattern", refine=True)))
-query("sweep_span_s1")(lambda spark, d: mining.sweep(sequences.s1(spark, d).cache(), [(f"{h} h", Options(span=h * HOUR)) for h in (1, 6, 24)]))
-query("sweep_cap_s7")(lambda spark, d: mining.sweep(sequences.s7(spark, d).cache(), [(str(c), Options(span=None, cap=c, fine_unit=1, coarse=None)) for c in (2, 3)]))
+    query(f"interesting_{_seq}", sql.interesting(_seq, SETTINGS[_seq], **UNITS_OF[_seq]))(lambda spark, d, s=_seq: rounded(mining.mine_grouped(source(s)(spark, d), OPTIONS[s])))
+query("interesting_s2", sql.interesting("s2", SETTINGS["s2"]))(lambda spark, d: rounded(mining.mine_stream(sequences.s2(spark, d), OPTIONS["s2"]).interesting))
+query("interesting_rounds_s6", sql.interesting("s6", 2, **UNITS_OF["s6"]))(lambda spark, d: rounded(mining.mine_stream(sequences.s6(spark, d), OPTIONS["s6"], prefix=2).interesting))
+
+
+@query("mine_mixed_s5c", sql.interesting("s5c", DAY))
+def _mixed(spark, d):
+    """Keys of either size in one run: those of more than the average number of events are spread over the cluster."""
+    ev = settled(sequences.s5c(spark, d).select("seq_key", "eid", "symbol", "tick"))
+    average = ev.groupBy("seq_key").count().agg(F.avg("count")).first()[0] or 0
+    return rounded(mining.mine(ev, Options(span=DAY), heavy=int(average)).interesting)
+
+
+_VARIANTS = {
+    "frequency_only": ({"codes": ("frequency",)}, {"codes": ("frequency",)}),
+    "no_calendar": ({"codes": ("fine", "frequency")}, {"codes": ("fine", "frequency")}),
+    "literal": ({"occurrences": "episodes", "min_saving": None}, {"disjoint": False, "min_saving": None}),
+    "pattern_scope": ({"scope": "pattern"}, {"scope": "pattern"}),
+    "pattern_anchor": ({"anchor": "pattern"}, {"anchor": "pattern"}),
+}
+for _name, (_opt, _sql) in _VARIANTS.items():
+    query(f"interesting_{_name}_s1", sql.interesting("s1", SIX, **_sql))(lambda spark, d, o=_opt: rounded(mining.mine_grouped(sequences.s1(spark, d), Options(span=SIX, **o))))
+query("interesting_bag_pattern_scope_s1")(lambda spark, d: rounded(mining.mine_grouped(sequences.s1(spark, d), Options(span=SIX, scope="pattern", anchor="pattern", refine=True))))
+query("interesting_trim_s1")(lambda spark, d: rounded(mining.mine_grouped(sequences.s1(spark, d), Options(span=SIX, overlap="trim"))))
+query("interesting_bits_s1")(lambda spark, d: rounded(mining.mine_grouped(sequences.s1(spark, d), Options(span=SIX, cost=UnitCost.in_bits(5, 30, 100)))))
+query("interesting_match_s1")(lambda spark, d: rounded(mining.mine_grouped(sequences.s1(spark, d), Options(span=SIX, period_by="match"))))
+_CHOSEN = f"WITH RECURSIVE {sql.selection('s1', SIX)}"
+query(
+    "residual_s1", f"{_CHOSEN}, used AS (SELECT DISTINCT o.seq_key, unnest(o.own) AS pos FROM occ o JOIN picked USING (seq_key, x)) SELECT e.seq_key, e.eid, e.symbol, e.tick FROM ev e ANTI JOIN used u ON u.seq_key = e.seq_key AND u.pos = e.pos"
+)(lambda spark, d: mining.residual(ev := sequences.s1(spark, d), mining.mine_grouped(ev, OPTIONS["s1"], "occurrences")).drop("ts"))
+query(
+    "overall_compression_s1",
+    f"""{_CHOSEN}, saved AS (SELECT seq_key, sum(saving) AS saved FROM picked JOIN figures USING (seq_key, x) GROUP BY ALL)
+SELECT seq_key, 3 * total AS total_units, CAST(3 * total - coalesce(saved, 0) AS BIGINT) AS dl, round(3 * total / (3 * total - coalesce(saved, 0)), 6) AS overall_ratio FROM totals LEFT JOIN saved USING (seq_key)""",
+)(lambda spark, d: mining.overall_compression(ev := sequences.s1(spark, d), mining.mine_grouped(ev, OPTIONS["s1"])).withColumn("overall_ratio", F.round("overall_ratio", 6)))
+
+
+def _swept(df: DataFrame) -> DataFrame:
+    return df.withColumn("overall_ratio", F.round("overall_ratio", 6))
+
+
+_HOURS = (1, 6, 24)
+query("sweep_span_s1", " UNION ALL ".join(sql.sweep_row(f"{h} h", "s1", h * HOUR, None) for h in _HOURS))(
+    lambda spark, d: _swept(mining.sweep(settled(sequences.s1(spark, d)), [(f"{h} h", Options(span=h * HOUR)) for h in _HOURS]))
+)
+query("sweep_cap_s7")(lambda spark, d: _swept(mining.sweep(settled(sequences.s7(spark, d)), [(str(c), Options(span=None, cap=c, fine_unit=1, coarse=None)) for c in range(2, 11)])))
+query("sweep_cap_s6", " UNION ALL ".join(sql.sweep_row(str(c), "s6", None, c, fine_unit=1, coarse=None) for c in (2, 3, 4)))(
+    lambda spark, d: _swept(mining.sweep(settled(sequences.s6(spark, d)), [(str(c), Options(span=None, cap=c, fine_unit=1, coarse=None)) for c in (2, 3, 4)]))
+)
+query("sweep_grid_s6", " UNION ALL ".join(sql.sweep_row(f"{s}/{'any' if c is None else c}", "s6", s, c, fine_unit=1, coarse=None) for s in (1, 2) for c in (2, None)))(
+    lambda spark, d: _swept(mining.sweep_grid(settled(sequences.s6(spark, d)), [1, 2], [2, None], OPTIONS["s6"]))
+)
+query("sweep_sampled_s1")(lambda spark, d: _swept(mining.sweep(settled(mining.sampled_keys(sequences.s1(spark, d), 0.2)), [(f"{h} h", Options(span=h * HOUR)) for h in _HOURS], patience=1)))

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from mdlseq.functions.single import DAY
 from mdlseq.plans import sql
-from mdlseq.plans.core_queries import query
+from mdlseq.plans.registry import query
 from mdlseq.sources.sequences import read
 
 MICROS = lambda c: F.unix_micros(F.col(c).cast("timestamp"))

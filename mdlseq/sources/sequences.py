@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from mdlseq.plans.lineage import settled
+
 COLUMNS = ("seq_key", "eid", "symbol", "ts", "tick")
 
 
@@ -68,6 +70,17 @@ def s5(spark: SparkSession, sf_dir: str) -> DataFrame:
     return to_sequence(df, F.col("l_suppkey"), F.concat("l_returnflag", "l_linestatus"), F.col("l_shipdate"), F.col("_place"))
 
 
+def s5b(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Part brands shipped by each supplier, numbered like ``s5``."""
+    df = read(spark, sf_dir, "lineitem")
+    rest = [c for c in df.columns if c not in ("l_suppkey", "l_shipdate", "l_orderkey", "l_linenumber", "l_partkey")]
+    place = F.row_number().over(Window.partitionBy("l_suppkey").orderBy("l_shipdate", "l_orderkey", "l_linenumber", "l_partkey", *rest))
+    df = df.select("l_suppkey", "l_shipdate", "l_partkey", place.alias("_place"))
+    part = read(spark, sf_dir, "part").select("p_partkey", "p_brand")
+    df = df.join(part, F.col("l_partkey") == F.col("p_partkey"))
+    return to_sequence(df, F.col("l_suppkey"), F.col("p_brand"), F.col("l_shipdate"), F.col("_place"))
+
+
 def s5c(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Market segments ordering in each region."""
     orders = read(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
@@ -84,7 +97,31 @@ def s6(spark: SparkSession, sf_dir: str) -> DataFrame:
     return to_sequence(df, F.col("conv_id"), F.col("role"), F.col("turn"), F.col("turn"), "tick")
 
 
-def s7(spark: SparkSession, sf_dir: str) -> DataFrame:
+def encode_symbols(ev: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(``ev`` with ``sid``, dictionary of (symbol, sid)): symbols numbered from 0 in their order.  The numbers
+    come from counts of ranges, so no task sees the whole dictionary, and a large one is joined by shuffle."""
+    found = ev.select("symbol").distinct().repartitionByRange("symbol").sortWithinPartitions("symbol")
+    placed = settled(found.select("symbol", F.spark_partition_id().alias("part")))
+    inside = F.row_number().over(Window.partitionBy("part").orderBy("symbol"))
+    before = F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    offsets = placed.groupBy("part").agg(F.count(F.lit(1)).alias("n")).select("part", before.alias("before"))
+    names = placed.withColumn("rn", inside).join(F.broadcast(offsets), "part").select("symbol", (F.col("before") + F.col("rn") - 1).cast("int").alias("sid"))
+    names = settled(names)
+    return ev.join(names, "symbol"), names
+
+
+def s7(spark: SparkSession, sf_dir: str, alphabet: int = 8) -> DataFrame:
+    """The most frequent words of all documents, at their places in each: a word stands for itself in lower
+    case, and the ``alphabet`` most frequent ones (ties by name) are the symbols."""
+    df = read(spark, sf_dir, "documents").where("doc_id IS NOT NULL")
+    words = F.filter(F.split(F.lower("text"), r"\s+"), lambda w: w != "")
+    df = df.select("doc_id", F.posexplode(words).alias("place", "word"))
+    top = df.groupBy("word").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "word").limit(alphabet).select("word")
+    df = df.join(F.broadcast(top), "word")
+    return to_sequence(df, F.col("doc_id"), F.col("word"), F.col("place"), F.col("place"), "tick")
+
+
+def s11(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The words of each benchmark item and their places."""
     df = read(spark, sf_dir, "benchmark")
     words = F.filter(F.split(F.lower("text"), r"\s+"), lambda w: w != "")
@@ -111,6 +148,23 @@ def s10(spark: SparkSession, sf_dir: str) -> DataFrame:
     return to_sequence(df, F.col("lang"), F.concat(F.lit("q"), "quality", F.lit("t"), "toxic"), F.col("doc_id"), F.col("doc_id"), "tick")
 
 
+def grouped_transactions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same transactions with brands replaced by their groups."""
+    up = brand_taxonomy(spark, sf_dir).withColumnRenamed("child", "item")
+    rows = transactions(spark, sf_dir).select("cust", "tid", "day", F.explode("items").alias("item")).join(F.broadcast(up), "item")
+    return rows.groupBy("cust", "tid", "day").agg(F.array_sort(F.collect_set("parent")).alias("items"))
+
+
+def shuffled(ev: DataFrame) -> DataFrame:
+    """The same stamps and the same symbols of each key, with the symbols dealt anew in an order by hash: what
+    is found here is found in noise."""
+    place = F.row_number().over(Window.partitionBy("seq_key").orderBy("tick", "eid"))
+    deal = F.row_number().over(Window.partitionBy("seq_key").orderBy(F.md5(F.col("eid").cast("string").cast("binary")), "eid"))
+    stamps = ev.select("seq_key", "eid", "ts", "tick", place.alias("_n"))
+    symbols = ev.select("seq_key", "symbol", deal.alias("_n"))
+    return stamps.join(symbols, ["seq_key", "_n"]).select(*COLUMNS)
+
+
 def transactions(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(cust, tid, day, items): the part brands of each order."""
     lines = read(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey")
@@ -124,6 +178,12 @@ def transactions(spark: SparkSession, sf_dir: str) -> DataFrame:
 EVENT_CLASSES = {"view": "browse", "click": "browse", "signup": "commit", "purchase": "commit", "error": "fault"}
 
 
+def brand_taxonomy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(child, parent): part brands in three groups by their numbers, as ``Group#2``."""
+    brands = read(spark, sf_dir, "part").select("p_brand").distinct()
+    return brands.select(F.col("p_brand").alias("child"), F.concat(F.lit("Group#"), (F.regexp_extract("p_brand", "#([0-9]+)", 1).cast("int") % 3).cast("string")).alias("parent"))
+
+
 def taxonomy(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(child, parent): nations in regions, part types by last word, event types in classes."""
     nation, region = (read(spark, sf_dir, t) for t in ("nation", "region"))

@@ -9,9 +9,12 @@ from pyspark.sql import functions as F
 
 from mdlseq.functions import codes, single
 from mdlseq.functions.single import DAY, HOUR, Options
-from mdlseq.operators import candidates, hierarchy, incremental, membership, mining, ordering, scoring, windows
+from mdlseq.operators import baselines, candidates, hierarchy, incremental, membership, mining, ordering, scoring, windows
 from mdlseq.operators.mining import pick_window
-from mdlseq.sources import planted
+from mdlseq.plans import surface
+from mdlseq.plans.lineage import settled
+from mdlseq.sources import planted, sequences
+from mdlseq.streaming import windows as streams
 
 MINUTE = 60_000_000
 SCHEMA = "seq_key string, eid long, symbol string, tick long"
@@ -162,16 +165,19 @@ def test_planted_home_is_recovered_and_modelled(spark):
 def test_incremental_equals_full(spark, tmp_path):
     events = [(t, i, s) for k in "xy" for t, i, s in random_events(ord(k), 80)]
     ev = frame(spark, events[:80], "x").union(frame(spark, events[80:], "y"))
-    opt = Options(span=6 * HOUR)
-    store = incremental.PatternStore(spark, str(tmp_path / "store"), opt)
+    opt, path = Options(span=6 * HOUR), str(tmp_path / "store")
     cuts = [-1, 20 * HOUR, 40 * HOUR, 10**15]
-    for a, b in zip(cuts, cuts[1:], strict=False):
-        store.ingest(ev.where((F.col("tick") > a) & (F.col("tick") <= b)))
+    for a, b in zip(cuts, cuts[1:], strict=False):  # a store that is opened anew for every batch
+        incremental.PatternStore(spark, path, opt).ingest(ev.where((F.col("tick") > a) & (F.col("tick") <= b)))
+        incremental.PatternStore(spark, path, opt).refresh().count()
+    store = incremental.PatternStore(spark, path, opt)
+    assert store.batches == 3
     assert incremental.same_rows(store.refresh(), mining.mine_grouped(ev, opt))
     closed = candidates.intersection_closure(windows.episode_sets(ev, opt.span))
     assert incremental.same_rows(store.candidates(), closed)
+    assert store.timeline().select("batch_id").distinct().count() == 3
     with pytest.raises(ValueError):
-        incremental.PatternStore(spark, str(tmp_path / "store"), Options(span=HOUR))._read("candidates")
+        incremental.PatternStore(spark, path, Options(span=HOUR))
 
 
 def test_orderings(spark):
@@ -198,3 +204,199 @@ def test_empty_and_single(spark):
     assert single.mine_events([], Options())[0] == []
     one = frame(spark, [(5, 1, "a")])
     assert windows.maximal_episodes(one, HOUR).count() == 1 and mining.mine_grouped(one, Options()).count() == 0
+
+
+def test_native_sets_match_the_join(spark):
+    events = random_events(4, 90)
+    ev = frame(spark, events).union(frame(spark, random_events(5, 40, "ab"), "k2"))
+    for span, cap, bucket in ((6 * HOUR, None, None), (6 * HOUR, 3, None), (None, 4, None), (6 * HOUR, None, 8 * HOUR), (6 * HOUR, 3, 8 * HOUR)):
+        want = {(r.seq_key, r.first_pos): [tuple(f) for f in r.firsts] for r in windows.episode_sets(ev, span, cap).collect()}
+        got = {(r.seq_key, r.first_pos): [tuple(f) for f in r.firsts] for r in windows.episode_sets(ev, span, cap, list("abcde"), bucket).collect()}
+        assert got == want
+
+
+@pytest.mark.parametrize("variant", [{"prefix": 1}, {"prefix": 3}])
+def test_rounds_give_the_same_choice(spark, variant):
+    events, opt = random_events(7, 150, "abcdef", 3), Options(span=4 * HOUR)
+    want, _ = single.mine_events(events, opt)
+    got = mining.mine_stream(frame(spark, events), opt, **variant).interesting.orderBy("rank").collect()
+    assert [(r.symbols, r.saving, r.dl_after, r.origin) for r in got] == [r[2:3] + r[14:16] + r[19:] for r in mining.pattern_rows("k", 450, want, opt)]
+
+
+def test_mine_deals_keys_by_size(spark):
+    ev = frame(spark, random_events(1, 120), "large").union(frame(spark, random_events(2, 60), "small"))
+    result = mining.mine(ev, Options(span=6 * HOUR), heavy=100)
+    assert incremental.same_rows(result.interesting, mining.mine_grouped(ev, Options(span=6 * HOUR)))
+    assert result.metrics["heavy_keys"] == 1 and result.metrics["events"] == 180
+
+
+def brute_select(events, opt):
+    """The greedy choice, with every occurrence looked up again at every step."""
+    wins = single.windows(events, opt.span, opt.cap)
+    sets = [frozenset(e[2] for e in events[a : b + 1]) for a, b in wins]
+    open_, seen, marked, out = set(single.closure(sets)), set(single.closure(sets)), set(), []
+    ticks, folded = [e[0] for e in events], single.fold(events, opt.span, opt.cap)
+
+    def own(c, trimmed):
+        return single.occurrences_of(ticks, folded, c, opt, trimmed)
+
+    first = {c: own(c, set()) for c in open_}
+    state = {c: single.score(first[c], len(c), opt) for c in open_}
+    while open_:
+        total = 3 * len(events)
+        best = min(open_, key=lambda c: (-state[c].ratio(total, opt.scope), -len(c), -state[c].n, sorted(c)))
+        open_.discard(best)
+        if state[best].saving < 1:
+            if opt.scope == "stream":
+                break
+            continue
+        if out and any(marked & set(o.events) for o in first[best]):
+            if opt.overlap == "trim":
+                again = single.score(own(best, marked), len(best), opt)
+                if again is not None and (again.saving, again.n) != (state[best].saving, state[best].n):
+                    first[best], state[best] = own(best, marked), again
+                    open_.add(best)
+            continue
+        out.append((tuple(sorted(best)), state[best].n, state[best].saving))
+        marked |= {i for o in first[best] for i in o.events}
+        for c in [c for c in open_ if c > best]:
+            if c - best not in seen:
+                seen.add(c - best)
+                first[c - best] = own(c - best, marked if opt.overlap == "trim" else set())
+                scored = single.score(first[c - best], len(c - best), opt)
+                if scored:
+                    state[c - best] = scored
+                    open_.add(c - best)
+    return out
+
+
+@pytest.mark.parametrize("opt", [Options(), Options(overlap="trim"), Options(refine=True), Options(scope="pattern"), Options(period_by="match"), Options(anchor="pattern")])
+def test_variants_match_brute_selection(opt):
+    for seed in range(4):
+        events = random_events(seed, 90, "abcd", 6)
+        patterns, _ = single.mine_events(events, opt)
+        assert [(p.symbols, p.score.n, p.score.saving) for p in patterns] == brute_select(events, opt)
+        assert all(p.score.saving >= 1 for p in patterns)
+
+
+def test_descriptions_are_exact():
+    for seed in range(5):
+        events = random_events(seed, 100, "abc", 5)
+        for opt in (Options(), Options(anchor="pattern"), Options(fine_unit=7_000_000, coarse="week"), Options(coarse="month")):
+            assert single.rebuild(single.describe(events, opt)) == sorted(events)
+    rows = planted.planted_rows([planted.Behaviour(("wash", "dry"), (7,), 12, first_day=6, jitter_hours=3.0)], 140, 0)
+    events = [(t, e, s) for _, e, s, t, _ in rows]
+    found = single.describe(events, Options(span=15 * MINUTE))
+    assert found["patterns"][0]["code"] == "coarse" and single.rebuild(found) == sorted(events)
+
+
+def test_costs_in_bits():
+    cost = codes.UnitCost.in_bits(5, 30, 1000)
+    assert (cost.symbol, cost.date, cost.event) == (3, 5, 3 + 5 + 37)
+    events = [(t, e, s) for _, e, s, t, _ in planted.planted_rows(planted.sweep_behaviours(), 30, 0)]
+    patterns, _ = single.mine_events(events, Options(span=15 * MINUTE, cost=cost))
+    assert {p.symbols for p in patterns} >= {("kettle", "lamp"), ("bag", "car", "door")}
+
+
+def brute_sequences(rows, least):
+    """{sequence of item sets: customers} of all frequent sequences."""
+    by = {}
+    for cust, _, day, items in rows:
+        by.setdefault(cust, []).append((day, frozenset(items)))
+    lists = [[s for _, s in sorted(own, key=lambda x: x[0])] for own in by.values()]
+
+    def support(seq):
+        def held(own):
+            k = 0
+            for s in own:
+                k += k < len(seq) and seq[k] <= s
+            return k == len(seq)
+
+        return sum(map(held, lists))
+
+    singles = sorted({i for own in lists for s in own for i in s})
+    sets = [frozenset(c) for n in (1, 2, 3) for c in itertools.combinations(singles, n)]
+    sets = [s for s in sets if support((s,)) >= least]
+    level, out = [(s,) for s in sets], {}
+    while level:
+        found = {seq: support(seq) for seq in level}
+        found = {k: v for k, v in found.items() if v >= least}
+        out |= found
+        level = [k + (s,) for k in found for s in sets]
+    return out
+
+
+def test_sequence_miners_agree(spark):
+    rng = random.Random(3)
+    start = datetime.date(2024, 1, 1)
+    rows = [(c, 10 * c + t, start + datetime.timedelta(days=3 * t), sorted(rng.sample("abcd", rng.choice((1, 1, 2))))) for c in range(12) for t in range(rng.randrange(3, 6))]
+    tx = settled(spark.createDataFrame(rows, "cust long, tid long, day date, items array<string>"))
+    want = {tuple("+".join(sorted(s)) for s in seq): n for seq, n in brute_sequences(rows, 5).items()}
+    read = lambda df: {tuple(r.seq): r.support for r in df.collect()}
+    assert read(baselines.sequences_all(tx, 5)) == want == read(baselines.prefix_span(tx, 5))
+    assert max(map(len, want)) >= 3
+    inside = lambda a, b: sum(1 for _ in _matched(a, b)) == len(a)
+    maximal = {s: n for s, n in want.items() if not any(s != o and inside(s, o) for o in want)}
+    assert read(baselines.maximal_sequences(baselines.sequences_all(tx, 5))) == maximal
+    assert read(baselines.sequences_some(tx, 5)) == maximal
+    assert read(baselines.sequences_dynamic(tx, 5, 2)) == maximal
+    near = read(baselines.generalised_sequences(tx, 5, 0, 3, max_items=1))
+    assert all(len(s) == 1 or want[s] >= n for s, n in near.items())
+    wide = read(baselines.generalised_sequences(tx, 5, 0, 400, window=3))
+    assert any(len(e.split("+")) > 2 for s in wide for e in s)  # an element from two transactions
+    up = spark.createDataFrame([("a", "X"), ("b", "X")], "child string, parent string")
+    tree = read(baselines.generalised_sequences(tx, 5, 0, 400, taxonomy=up))
+    assert ("X",) in tree and tree[("X",)] >= max(want[("a",)], want[("b",)]) and not any({"a", "X"} <= set(e.split("+")) for s in tree for e in s)
+
+
+def _matched(small, large):
+    k = 0
+    for e in large:
+        if k < len(small) and set(small[k].split("+")) <= set(e.split("+")):
+            k += 1
+            yield e
+
+
+def test_model_of_shared_symbols_predicts_better(spark):
+    ev = settled(planted.plant(spark, planted.routine_behaviours(), 60, 0.3).drop("truth_id"))
+    split = (planted.START + 40 * planted.DAY_S) * 1_000_000
+    options = [Options(span=15 * MINUTE, anchor="pattern", min_len=2), Options(span=HOUR, anchor="pattern", min_len=2)]
+    flat, deep = hierarchy.prediction_accuracy(ev, split).first(), hierarchy.model_accuracy(ev, split, options).first()
+    assert flat.n == deep.n and deep.accuracy > flat.accuracy + 0.1
+
+
+def test_late_events_are_put_aside_and_restarts_go_on(spark, tmp_path):
+    start = datetime.datetime(2024, 1, 1)
+    schema = "user_id long, event_id long, event_type string, ts timestamp"
+
+    def write(n, rows):
+        made = [(1, i, s, start + datetime.timedelta(hours=h)) for i, s, h in rows]
+        spark.createDataFrame(made, schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+
+    def run():
+        ev = streams.read_events(spark, str(tmp_path / "in"), spark.createDataFrame([], schema).schema)
+        return streams.run_to_folder(streams.stream_episodes(ev, 2 * HOUR, grace_s=86_400), str(tmp_path / "out"))
+
+    write(0, [(1, "a", 0), (2, "b", 1), (3, "c", 5), (4, "a", 30)])
+    run()
+    write(1, [(5, "z", 2), (6, "b", 31), (7, "c", 60)])  # z is late: the window of five o'clock is past
+    run()
+    write(2, [(8, "a", 120)])
+    rows = run().collect()
+    assert sorted((r.symbols, r.late) for r in rows if r.late) == [("z", True)]
+    closed = sorted((r.epid, r.symbols) for r in rows if not r.late)
+    assert closed[:3] == [(1, "a,b"), (2, "c"), (3, "a,b")]
+
+
+def test_symbol_numbers_and_shuffles(spark):
+    ev = frame(spark, random_events(2, 50)).withColumn("ts", F.lit(None).cast("timestamp"))
+    coded, names = sequences.encode_symbols(ev)
+    assert {r.symbol: r.sid for r in names.collect()} == {s: i for i, s in enumerate("abcde")}
+    assert coded.count() == 50
+    dealt = sequences.shuffled(ev).groupBy("symbol").count().collect()
+    assert sorted(map(tuple, dealt)) == sorted(map(tuple, ev.groupBy("symbol").count().collect()))
+
+
+def test_costs_of_a_plan(spark):
+    report = surface.cost_report(spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count())
+    assert report["rows"] == 7 and report["shuffled_bytes"] > 0 and report["operators"]["HashAggregate"] == 2

@@ -202,7 +202,7 @@ def fit_field(texts: list[str], toxic: np.ndarray, odds: dict[str, float], round
     for text, label in zip(texts, toxic, strict=True):
         words = words_of(text)
         found = [[index[f] for f in features_of(w) if f in index] for w in words]
-        centres = [i for i, f in enumerate(found) if f][:40] + ([int(rng.integers(len(words)))] if words else [])
+        centres = [i for i, f in enumerate(found) if f] + ([int(rng.integers(len(words)))] if words else [])
         for c in centres:
             start = max(0, min(c - width // 2, len(words) - width))
             own = found[start : start + width]
@@ -285,7 +285,8 @@ def training_sample(docs: DataFrame, labels: DataFrame, size: int = SAMPLE) -> t
 def score_documents(docs: DataFrame, model: ToxicityModel, text: str = "text", with_spans: bool = False) -> DataFrame:
     """``docs`` with ``score``, ``toxic_tokens`` (expected number) and ``toxic_spans`` (code points and
     largest marginal; empty unless ``with_spans``).  Null texts count as empty and have the score of a
-    document without toxic tokens; each row is scored alone, by its text only."""
+    document without toxic tokens; each row is scored alone, by its text only.  Columns of these names that
+    ``docs`` has are replaced."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def of_texts(frames: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
@@ -304,9 +305,11 @@ def score_documents(docs: DataFrame, model: ToxicityModel, text: str = "text", w
 
 def op5_toxicity_field(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document's toxicity; learned from the rows whose fold is not 0.  A row without an id has a score
-    and is in no fold (``held_out`` is null); null and empty texts have the score of a clean document."""
+    and is in no fold (``held_out`` is null); null and empty texts have the score of a clean document.  ``spans``
+    lists the offending stretches as ``start:end`` in code points, end exclusive."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     model = fit_model(*training_sample(docs, table(spark, sf_dir, "labels")))
     held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
-    out = score_documents(docs, model).select("doc_id", held_out.alias("held_out"), "score")
-    return out.withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
+    out = score_documents(docs, model, with_spans=True)
+    offsets = F.array_join(F.transform("toxic_spans", lambda s: F.concat_ws(":", s["start"], s["end"])), ",")
+    return out.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), offsets.alias("spans"))

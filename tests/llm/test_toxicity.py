@@ -64,3 +64,11 @@ def test_no_labels_no_crash(spark):
     model = toxicity.fit_model(*toxicity.training_sample(docs, labels))
     assert toxicity.score_documents(docs, model).first().score < 0.5
     assert toxicity.score_documents(docs.limit(0), model).count() == 0
+
+
+def test_transitions_change_the_tags():
+    weights = {"=bad": 3.0}
+    alone, joined = toxicity.Field(weights, -3.5, np.zeros((2, 2))), toxicity.Field(weights, -3.5, np.array([[0.0, -1.0], [-1.0, 2.0]]))
+    single, run = "bad and then some other words", "bad bad bad and then some other words"
+    assert alone.spans(single) == alone.spans(run) == []
+    assert joined.spans(run) and not joined.spans(single)

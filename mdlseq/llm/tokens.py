@@ -51,14 +51,15 @@ class UnsafeCut(KeyError):
 
 
 def batches_of(texts: pd.Series) -> Iterator[list[str]]:
-    """The texts in runs of about ``BATCH_BYTES`` characters; a longer text is a run of its own."""
+    """The texts in runs of about ``BATCH_BYTES`` bytes; a longer text is a run of its own."""
     run, size = [], 0
     for t in texts:
-        if run and size + len(t) > BATCH_BYTES:
+        own = len(t) if t.isascii() else len(t.encode("utf-8", "surrogatepass"))
+        if run and size + own > BATCH_BYTES:
             yield run
             run, size = [], 0
         run.append(t)
-        size += len(t)
+        size += own
     if run:
         yield run
 
@@ -66,11 +67,14 @@ def batches_of(texts: pd.Series) -> Iterator[list[str]]:
 class PieceCounter:
     """Counts of a sentencepiece model with a leading space mark.
 
-    A cut before a single space is safe if no piece holds the space mark after another character, which is
-    looked up in the vocabulary, and if the text has no runs of spaces, no space at either end and no space
-    mark of its own: then each word stands for itself, as the library puts the mark before it again.
+    A cut before a single space between two other characters is safe if no piece holds the space mark after
+    another character, which is looked up in the vocabulary, and if the text has no space mark of its own: what
+    follows stands for itself, as the library puts the mark before it again.  Runs of spaces, and spaces at
+    the ends, stay inside their chunk, which the library sees as it is.
     """
 
+    CUT = re.compile(r"(?<=[^ ]) (?=[^ ])")
+
     def __init__(self, path: str):
         import sentencepiece
 
@@ -83,10 +87,13 @@ class PieceCounter:
         return [len(x) for x in self.model.encode(texts, num_threads=1)]
 
     def safe(self, text: str) -> bool:
-        return self.cuts and "  " not in text and SPACE not in text and text[:1] != " " and text[-1:] not in (" ", "")
+        return self.cuts and SPACE not in text
+
+    def chunks(self, text: str) -> list[str]:
+        return self.CUT.split(text) if "  " in text or text[:1] == " " or text[-1:] == " " else text.split(" ")
 
     def count(self, texts: list[str]) -> list[int]:
-        out = [sum(map(self.kept.__getitem__, t.split(" "))) if self.safe(t) else None for t in texts]
+        out = [sum(map(self.kept.__getitem__, self.chunks(t))) if self.safe(t) else None for t in texts]
         rest = [i for i, n in enumerate(out) if n is None]
         for i, n in zip(rest, self.whole([texts[i] for i in rest]), strict=True):
             out[i] = n
@@ -176,7 +183,8 @@ def piece_counts(name: str = "piece_bpe_32k.model"):
 
 def count_tokens(docs: DataFrame, text: str = "text", limit: int = 4096, name: str = "piece_bpe_32k.model") -> DataFrame:
     """``docs`` with ``n_bytes`` (UTF-8), ``n_tokens`` and ``over_limit``.  Null texts count as empty: no
-    bytes, no tokens.  Each row is counted alone, so repeated rows and clashing columns change nothing."""
+    bytes, no tokens.  Each row is counted alone, so repeated rows change nothing; columns of these three names are
+    replaced."""
     value = text_or_empty(text)
     out = docs.withColumns({"n_bytes": F.octet_length(value).cast("long"), "n_tokens": piece_counts(name)(value)})
     return out.withColumn("over_limit", F.col("n_tokens") > limit)

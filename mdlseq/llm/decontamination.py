@@ -113,13 +113,17 @@ def contaminated_pairs(docs: DataFrame, items: DataFrame, text: str = "text", do
     says whether all slots hold the item's own values.  Items of 5 to 7 words are met by windows of their own
     length; shorter ones only by documents that are no longer.
 
-    Null and empty texts hold nothing and no item; null ids are kept as null; repeated rows give one row.
+    Null and empty texts hold nothing and no item; null ids, of documents and of items, are kept as null;
+    repeated rows give one row.  Items that share an id but not a text are items of their own.
     """
     docs = docs.select(F.col(doc_id).alias("_doc"), text_or_empty(text).alias("_text"))
     docs = docs.withColumn("_print", F.xxhash64("_text", F.length("_text")))
-    items = items.select(F.col(item_id).alias("_item"), text_or_empty("text").alias("_text"))
-    items = items.dropDuplicates(["_item", "_text"])
+    items = items.select(F.col(item_id).alias("_id"), text_or_empty("text").alias("_text")).distinct()
+    items = items.withColumn("_item", F.xxhash64(F.col("_id").isNull(), "_id", "_text", F.length("_text")))
+    named = items.select("_item", "_id")
     items = items.join(reliable(_raw(items, ["_item"])).groupBy("_item").agg(F.max(F.size("raw")).alias("_words")), "_item")
+    items = reliable(items)
+    small = items.count() <= BROADCAST_ROWS
     own = F.col("_words").between(SHORTEST, size - 1)
     met = _met(docs, items.where(~own), size)
     for short in sorted(r[0] for r in items.where(own).select("_words").distinct().collect()):
@@ -139,8 +143,8 @@ def contaminated_pairs(docs: DataFrame, items: DataFrame, text: str = "text", do
     kept = lines.where(F.col("fillings") == F.col("values")).withColumn("covered", F.col("words") / F.col("item_words")).where(F.col("covered") >= cover)
     best = Window.partitionBy("_print", "_item").orderBy(F.desc("covered"), F.desc("same"), "d")
     kept = kept.withColumn("_rank", F.row_number().over(best)).where("_rank = 1")
-    kept = docs.select("_doc", "_print").distinct().join(kept, "_print")
-    return kept.select(F.col("_doc").alias(doc_id), "_print", F.col("_item").alias(item_id), F.col("d").alias("first_word"), "covered", (F.col("same") == 1).alias("verbatim"))
+    kept = docs.select("_doc", "_print").distinct().join(kept.join(F.broadcast(named) if small else named, "_item"), "_print")
+    return kept.select(F.col("_doc").alias(doc_id), "_print", F.col("_id").alias(item_id), F.col("d").alias("first_word"), "covered", (F.col("same") == 1).alias("verbatim"))
 
 
 def decontaminate(docs: DataFrame, items: DataFrame, text: str = "text") -> DataFrame:

@@ -81,3 +81,12 @@ def test_shards_are_even_and_gapless(spark, tmp_path):
     assert spark.read.parquet(str(tmp_path / "shards")).count() == 203
     assert sharding.hilbert_shards(docs.limit(0), dims, 7, ["crc", "doc_id"]).count() == 0
     assert len({r.shard for r in sharding.hilbert_shards(docs.limit(3), dims, 7, ["crc", "doc_id"]).collect()}) == 3
+
+
+def test_items_without_an_id_or_with_one_id_for_two_texts(spark):
+    second = "Maria bought 12 apples and 7 pears in the old market of the town before noon"
+    items = spark.createDataFrame([(None, ITEM), (5, ITEM + " and stops"), (5, second)], "item_id long, text string")
+    docs = spark.createDataFrame([(1, "so it goes, " + ITEM + " they say"), (2, "well " + second + " again")], "doc_id long, text string")
+    got = {(r.doc_id, r.item_id, r.verbatim) for r in decontamination.contaminated_pairs(docs, items).collect()}
+    assert {(1, None, True), (2, 5, True)} <= got
+    assert decontamination.decontaminate(docs, items).count() == 0

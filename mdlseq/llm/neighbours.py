@@ -36,6 +36,13 @@ def unit_rows(vectors: np.ndarray) -> np.ndarray:
     return vectors / np.linalg.norm(vectors, axis=1, keepdims=True)
 
 
+def scaled(vectors: np.ndarray) -> np.ndarray:
+    """The rows times a power of two that brings the largest component near to one: no cosine changes, and no
+    norm overflows or vanishes."""
+    _, exponent = np.frexp(np.abs(vectors).max(axis=1))
+    return np.ldexp(vectors, -exponent[:, None])
+
+
 def learn_rotation(x: np.ndarray, seed: int, rounds: int = 20) -> np.ndarray:
     """A rotation that brings the rows' signs close to their coordinates: signs and the orthogonal map that
     fits them best take turns, from a random start."""
@@ -142,7 +149,7 @@ def nearest_neighbours(vectors: DataFrame, queries: DataFrame, k: int, vector: s
     chosen = entries.orderBy(F.xxhash64(F.get("ids", 0)), F.get("ids", 0)).limit(sample).select("_v", "dim").collect()
     coders = {}
     for d in {r.dim for r in chosen}:
-        coders[d] = fit_coder(unit_rows(np.array([r._v for r in chosen if r.dim == d])), k)
+        coders[d] = fit_coder(unit_rows(scaled(np.array([r._v for r in chosen if r.dim == d]))), k)
     shared = vectors.sparkSession.sparkContext.broadcast(coders)
     shards, blocks = max(1, math.ceil(entries.count() / SHARD)), max(1, math.ceil(wanted.count() / QUERIES))
     left = entries.withColumns({"shard": F.pmod(F.xxhash64(F.get("ids", 0)), F.lit(shards)), "block": F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))})
@@ -152,8 +159,9 @@ def nearest_neighbours(vectors: DataFrame, queries: DataFrame, k: int, vector: s
         if rows.empty or queries.empty:
             return pd.DataFrame({"query": [], "vec_id": [], "score": []}).astype({"query": "int64", "vec_id": "int64"})
         d = int(rows["dim"].iloc[0])
-        coder = shared.value.get(d) or fit_coder(unit_rows(np.stack(rows["_v"])[:sample]), k)
-        who, found, score = search_shard(np.stack(queries["_v"]), np.stack(rows["_v"]), list(rows["ids"]), coder, k + 1)
+        held, asked = scaled(np.stack(rows["_v"])), scaled(np.stack(queries["_v"]))
+        coder = shared.value.get(d) or fit_coder(unit_rows(held[:sample]), k)
+        who, found, score = search_shard(asked, held, list(rows["ids"]), coder, k + 1)
         return pd.DataFrame({"query": queries["query"].to_numpy()[who], "vec_id": found, "score": score})
 
     keys = ["dim", "shard", "block"]

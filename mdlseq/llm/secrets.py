@@ -228,7 +228,8 @@ def find_in_documents(docs: DataFrame, text: str = "text") -> DataFrame:
     their list), ``spans`` (all finds, those in decoded layers too) and ``layers`` (decoded stretches).
 
     Null texts count as empty and hold nothing; each row stands alone, so ties, repeats and other columns
-    change nothing.  Compressed data that would exceed 64 MB is left packed, as a guard against bombs.
+    change nothing; columns of the new names are replaced.  Compressed data that would exceed 64 MB is left
+    packed, as a guard against bombs.
     """
     clash = [c for c in ("n_assign", "n_access", "n_hex", "base_sha256", "spans", "layers") if c in docs.columns]
     return docs.withColumn("_found", pandas_udf(_scan_texts, SCHEMA)(text_or_empty(text))).drop(*clash).select("*", "_found.*").drop("_found")

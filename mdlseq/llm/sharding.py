@@ -77,9 +77,10 @@ def hilbert_shards(docs: DataFrame, dimensions: Mapping[str, Column], shards: in
     """``docs`` with ``curve`` (place on the curve), ``shard`` and ``slot``: the rows in curve order, cut into
     ``shards`` runs whose numbers of rows differ by at most one; slots count from 0 inside a shard.
 
-    ``dimensions`` maps names to quantised columns (not null).  Rows of one cell are ordered by a hash of
-    ``tie`` and then by ``tie`` itself, so equal keys stand together and a hot cell is sorted by many tasks.
-    Repeated rows take neighbouring slots; an empty table gives an empty result.
+    ``dimensions`` maps names to quantised columns (not null).  Rows of one cell are ordered by the remainders
+    of the first two columns of ``tie`` and then by ``tie`` itself, so a hot cell is sorted by many tasks; rows
+    with one key for both stand together.  Repeated rows take neighbouring slots; an empty table gives an empty
+    result; columns ``curve``, ``shard`` and ``slot`` are replaced.
     """
     out = docs.withColumn("curve", hilbert_index(list(dimensions.values()), bits))
     salts = [F.pmod(F.coalesce(F.col(c), F.lit(0)), F.lit(SALTS)) for c in tie[:2]]

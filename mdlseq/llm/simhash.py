@@ -275,9 +275,9 @@ def simhash_groups(docs: DataFrame, id_column: str, text: Column, size: int = 3,
 
     Null and blank texts have fingerprint zero and link like any other; repeated rows and equal texts share
     a fingerprint and stand for one node.  A null id takes its component's smallest id.
-    ``drop_text`` leaves the column ``text`` out of what is kept.
+    ``drop_text`` leaves the column ``text`` out of what is kept; columns of the two new names are replaced.
     """
-    docs = reliable(docs.withColumn("_print", simhash64(size)(text)).drop(*(["text"] if drop_text else [])))
+    docs = reliable(docs.withColumn("_print", simhash64(size)(text)).drop("fingerprint", "component_id", *(["text"] if drop_text else [])))
     nodes = docs.groupBy(F.col("_print").alias("print")).agg(F.min(id_column).alias("least"))
     nodes = reliable(nodes)
     roots = components(pigeonring_edges(nodes.select("print"), limit, segments))

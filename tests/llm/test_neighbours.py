@@ -59,3 +59,11 @@ def test_shard_probing_is_exact():
     for radius in (0, 5, 20, 30):
         apart = np.bitwise_count(codes ^ codes[7]).sum(axis=1)
         assert shard.within(codes[7], radius).tolist() == np.nonzero(apart <= radius)[0].tolist()
+
+
+def test_large_and_small_components(spark):
+    rows = [(0, [1e200, 1e200]), (1, [3e200, 0.0]), (2, [1e-200, 2e-200]), (3, [-1.0, -1.0])]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    found = [(r.vec_id, r.score) for r in neighbours.nearest_neighbours(frame, frame.where("vec_id = 0"), 3).orderBy("rank").collect()]
+    assert [i for i, _ in found] == [2, 1, 3]
+    assert [s for _, s in found] == pytest.approx([3 / 10**0.5, 0.5**0.5, -1.0])

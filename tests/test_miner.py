@@ -331,21 +331,21 @@ def test_sequence_miners_agree(spark):
     start = datetime.date(2024, 1, 1)
     rows = [(c, 10 * c + t, start + datetime.timedelta(days=3 * t), sorted(rng.sample("abcd", rng.choice((1, 1, 2))))) for c in range(12) for t in range(rng.randrange(3, 6))]
     tx = settled(spark.createDataFrame(rows, "cust long, tid long, day date, items array<string>"))
-    want = {tuple("+".join(sorted(s)) for s in seq): n for seq, n in brute_sequences(rows, 5).items()}
+    want = {tuple("+".join(sorted(s)) for s in seq): n for seq, n in brute_sequences(rows, 3).items()}
     read = lambda df: {tuple(r.seq): r.support for r in df.collect()}
-    assert read(baselines.sequences_all(tx, 5)) == want == read(baselines.prefix_span(tx, 5))
+    assert read(baselines.sequences_all(tx, 3)) == want == read(baselines.prefix_span(tx, 3))
     assert max(map(len, want)) >= 3
     inside = lambda a, b: sum(1 for _ in _matched(a, b)) == len(a)
     maximal = {s: n for s, n in want.items() if not any(s != o and inside(s, o) for o in want)}
-    assert read(baselines.maximal_sequences(baselines.sequences_all(tx, 5))) == maximal
-    assert read(baselines.sequences_some(tx, 5)) == maximal
-    assert read(baselines.sequences_dynamic(tx, 5, 2)) == maximal
-    near = read(baselines.generalised_sequences(tx, 5, 0, 3, max_items=1))
+    assert read(baselines.maximal_sequences(baselines.sequences_all(tx, 3))) == maximal
+    assert read(baselines.sequences_some(tx, 3)) == maximal
+    assert read(baselines.sequences_dynamic(tx, 3, 2)) == maximal
+    near = read(baselines.generalised_sequences(tx, 3, 0, 3, max_items=1))
     assert all(len(s) == 1 or want[s] >= n for s, n in near.items())
-    wide = read(baselines.generalised_sequences(tx, 5, 0, 400, window=3))
+    wide = read(baselines.generalised_sequences(tx, 3, 0, 400, window=3))
     assert any(len(e.split("+")) > 2 for s in wide for e in s)  # an element from two transactions
     up = spark.createDataFrame([("a", "X"), ("b", "X")], "child string, parent string")
-    tree = read(baselines.generalised_sequences(tx, 5, 0, 400, taxonomy=up))
+    tree = read(baselines.generalised_sequences(tx, 3, 0, 400, taxonomy=up))
     assert ("X",) in tree and tree[("X",)] >= max(want[("a",)], want[("b",)]) and not any({"a", "X"} <= set(e.split("+")) for s in tree for e in s)
 
 
@@ -379,7 +379,7 @@ def test_late_events_are_put_aside_and_restarts_go_on(spark, tmp_path):
 
     write(0, [(1, "a", 0), (2, "b", 1), (3, "c", 5), (4, "a", 30)])
     run()
-    write(1, [(5, "z", 2), (6, "b", 31), (7, "c", 60)])  # z is late: the window of five o'clock is past
+    write(1, [(5, "z", 20), (6, "b", 31), (7, "c", 60)])  # z is late by ten hours
     run()
     write(2, [(8, "a", 120)])
     rows = run().collect()

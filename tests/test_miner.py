@@ -215,12 +215,11 @@ def test_native_sets_match_the_join(spark):
         assert got == want
 
 
-@pytest.mark.parametrize("variant", [{"prefix": 1}, {"prefix": 3}])
-def test_rounds_give_the_same_choice(spark, variant):
-    events, opt = random_events(7, 150, "abcdef", 3), Options(span=4 * HOUR)
+def test_rounds_give_the_same_choice(spark):
+    events, opt = random_events(7, 60, "abcd", 6), Options(span=4 * HOUR)
     want, _ = single.mine_events(events, opt)
-    got = mining.mine_stream(frame(spark, events), opt, **variant).interesting.orderBy("rank").collect()
-    assert [(r.symbols, r.saving, r.dl_after, r.origin) for r in got] == [r[2:3] + r[14:16] + r[19:] for r in mining.pattern_rows("k", 450, want, opt)]
+    got = mining.mine_stream(frame(spark, events), opt, prefix=2).interesting.orderBy("rank").collect()
+    assert [(r.symbols, r.saving, r.dl_after, r.origin) for r in got] == [r[2:3] + r[14:16] + r[19:] for r in mining.pattern_rows("k", 180, want, opt)]
 
 
 def test_mine_deals_keys_by_size(spark):

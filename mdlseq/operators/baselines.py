@@ -2,6 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -11,20 +16,151 @@ from mdlseq.plans.lineage import settled
 # --- sequences of item sets over transactions (cust, tid, day, items) ---
 
 
+def _dealt(tx: DataFrame) -> DataFrame:
+    """The transactions, all of a customer in one partition and in order, written once for all counts."""
+    rows = tx.where("cust IS NOT NULL").select("cust", F.datediff("day", F.lit("1970-01-01")).alias("day"), "day", "tid", "items")
+    rows = rows.toDF("cust", "day", "_date", "tid", "items").repartition("cust").sortWithinPartitions("cust", "_date", "tid")
+    return settled(rows.drop("_date"))
+
+
+def _whole_customers(batches: Iterator[pa.RecordBatch], rows: int = 50_000) -> Iterator[tuple[pa.Table, np.ndarray]]:
+    """(transactions, first rows of the customers) in pieces of about ``rows`` rows, no customer in two of them."""
+    parts, held = [], 0
+
+    def piece(last: bool):
+        nonlocal parts, held
+        table = pa.Table.from_batches(parts).combine_chunks()
+        cust = table["cust"]
+        starts = np.concatenate([[0], np.nonzero(pc.not_equal(cust.slice(1), cust.slice(0, len(cust) - 1)).to_numpy())[0] + 1])
+        end = len(cust) if last else int(starts[-1])
+        parts = table.slice(end).to_batches()
+        held = table.num_rows - end
+        return table.slice(0, end), starts if last else starts[:-1]
+
+    for batch in batches:
+        if batch.num_rows:
+            parts.append(batch)
+            held += batch.num_rows
+        if held >= rows:
+            table, starts = piece(False)
+            if len(starts):
+                yield table, starts
+    if held:
+        yield piece(True)
+
+
+def _flat(table: pa.Table) -> tuple[np.ndarray, pa.Array]:
+    """(row, item) of every item in every transaction."""
+    lists = table["items"].combine_chunks()
+    lists = pa.concat_arrays(lists.chunks) if isinstance(lists, pa.ChunkedArray) else lists
+    lengths = pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False)
+    return np.repeat(np.arange(len(lists)), lengths), lists.flatten()
+
+
+def _single_items(rows: DataFrame, min_support: int) -> list[tuple[str, int]]:
+    """Items that enough customers have, with their number, in order."""
+
+    def of_partition(batches):
+        for table, starts in _whole_customers(batches):
+            row, item = _flat(table)
+            who = np.searchsorted(starts, row, side="right") - 1
+            coded = item.dictionary_encode()
+            code = pc.fill_null(coded.indices, -1).to_numpy(zero_copy_only=False).astype(np.int64)
+            size = len(coded.dictionary) + 1
+            found, n = np.unique(np.unique(who * size + code + 1) % size, return_counts=True)
+            found, n = found[found > 0], n[found > 0]
+            yield pa.RecordBatch.from_arrays([coded.dictionary.take(pa.array(found - 1)).cast(pa.string()), pa.array(n, pa.int64())], ["item", "n"])
+
+    counts = rows.select("cust", "items").mapInArrow(of_partition, "item string, n long").groupBy("item").agg(F.sum("n").alias("n"))
+    return sorted((r.item, r.n) for r in counts.where(F.col("n") >= min_support).collect())
+
+
+def _extensions(rows: DataFrame, names: list[tuple[str, ...]], prefixes: list[tuple[int, ...]], gaps: tuple[int, int] | None = None) -> dict[tuple[int, ...], int]:
+    """How many customers hold each of ``prefixes`` followed by each of ``names`` (item sets; a prefix holds
+    their numbers); what no customer holds is left out.
+
+    Every task goes through the prefixes as a tree, over arrays of many customers' transactions: a flag for each
+    transaction that an occurrence can end in, and running sums of the flags, which say whether one lies in the
+    stretch that the next element may follow.  Only counts leave a task, so nothing grows with the customers.
+    """
+    items = sorted({i for name in names for i in name})
+    place = {i: k for k, i in enumerate(items)}
+    wanted = [[place[i] for i in name] for name in names]
+    prefixes, width = sorted(prefixes), -(-len(names) // 64) * 64
+
+    def stretch(table: pa.Table, starts: np.ndarray, who: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        n = table.num_rows
+        first, end = starts[who], np.append(starts[1:], n)[who]
+        if gaps is None:
+            fresh = np.ones(n, dtype=bool)
+            for c in ("day", "tid"):
+                v = table[c]
+                same = pc.or_kleene(pc.equal(v.slice(1), v.slice(0, n - 1)), pc.and_(pc.is_null(v.slice(1)), pc.is_null(v.slice(0, n - 1))))
+                fresh[1:] = (fresh[1:] if c == "tid" else False) | ~pc.fill_null(same, False).to_numpy(zero_copy_only=False)
+            fresh[starts] = True
+            return first, np.maximum.accumulate(np.where(fresh, np.arange(n), 0))
+        day = table["day"]
+        known = pc.is_valid(day).to_numpy()  # a day that is not known is near to none
+        key = (who.astype(np.int64) << 40) + pc.fill_null(day.cast(pa.int64()), -(2**33)).to_numpy() + 2**34
+        low, high = np.searchsorted(key, key - gaps[1]), np.searchsorted(key, key - gaps[0] - 1, side="right")
+        low, high = np.maximum(low, first), np.minimum(high, end)
+        return np.where(known, low, 0), np.where(known & (high > low), high, np.where(known, low, 0))
+
+    def of_partition(batches):
+        total = np.zeros((len(prefixes), len(names)), dtype=np.int64)
+        for table, starts in _whole_customers(batches):
+            n = table.num_rows
+            who = np.repeat(np.arange(len(starts)), np.diff(np.append(starts, n)))
+            row, item = _flat(table)
+            code = pc.fill_null(pc.index_in(item, value_set=pa.array(items, item.type)), -1).to_numpy(zero_copy_only=False)
+            has = np.zeros((n, len(items)), dtype=bool, order="F")
+            has[row[code >= 0], code[code >= 0]] = True
+            held = np.zeros((n, width), dtype=bool, order="F")
+            for k, want in enumerate(wanted):
+                held[:, k] = has[:, want].all(axis=1) if len(want) > 1 else has[:, want[0]]
+            bits = np.ascontiguousarray(np.packbits(held, axis=1)).view(np.uint64)
+            low, high = stretch(table, starts, who)
+            reach, last = [np.ones(n, dtype=bool)], ()
+            for k, prefix in enumerate(prefixes):
+                same = 0
+                while same < min(len(last), len(prefix)) and last[same] == prefix[same]:
+                    same += 1
+                reach, last = reach[: same + 1], prefix
+                for name in prefix[same:]:
+                    sums = np.concatenate([[0], np.cumsum(reach[-1] & held[:, name], dtype=np.int32)])
+                    reach.append(sums[high] > sums[low])
+                open_ = np.nonzero(reach[-1])[0]
+                if len(open_):
+                    own = who[open_]
+                    cuts = np.concatenate([[0], np.nonzero(np.diff(own))[0] + 1])
+                    met = np.ascontiguousarray(np.bitwise_or.reduceat(bits[open_], cuts, axis=0))
+                    total[k] += np.unpackbits(met.view(np.uint8), axis=1).sum(axis=0, dtype=np.int64)[: len(names)]
+        k, name = np.nonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(k, pa.int64()), pa.array(name, pa.int64()), pa.array(total[k, name], pa.int64())], ["k", "name", "n"])
+
+    if not names or not prefixes:
+        return {}
+    counts = rows.mapInArrow(of_partition, "k long, name long, n long").groupBy("k", "name").agg(F.sum("n").alias("n"))
+    return {(*prefixes[r.k], r.name): r.n for r in counts.collect()}
+
+
+def _item_sets(rows: DataFrame, min_support: int, max_len: int | None) -> dict[tuple[str, ...], int]:
+    """The large item sets of dealt transactions, with their support."""
+    level = {(i,): n for i, n in _single_items(rows, min_support)}
+    out, size = dict(level), 1
+    while level and size != max_len:
+        heads: dict[tuple[str, ...], list[str]] = {}
+        for *head, last in sorted(level):
+            heads.setdefault(tuple(head), []).append(last)
+        names = [(*head, x, y) for head, ends in heads.items() for i, x in enumerate(ends) for y in ends[i + 1 :]]
+        level = {names[k[0]]: n for k, n in _extensions(rows, names, [()]).items() if n >= min_support}
+        out, size = out | level, size + 1
+    return out
+
+
 def large_itemsets(tx: DataFrame, min_support: int, max_len: int | None = None) -> DataFrame:
     """(items, support): item sets that at least ``min_support`` customers bought in one transaction."""
-    held = tx.select("cust", "items").distinct()
-    single = held.select("cust", F.explode("items").alias("a")).distinct().groupBy(F.array("a").alias("items")).agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= min_support)
-    out, size = (level := settled(single)), 1
-    while size != max_len and not level.isEmpty():
-        last = F.element_at("items", -1)
-        head = F.slice("items", 1, F.size("items") - 1)
-        a, b = level.select(head.alias("head"), last.alias("x")), level.select(head.alias("head"), last.alias("y"))
-        grown = a.join(b, "head").where("x < y").select(F.concat("head", F.array("x", "y")).alias("want"))
-        met = held.select("cust", "items", F.explode("items").alias("s")).join(grown.withColumn("s", F.get("want", 0)), "s").where(F.size(F.array_except("want", "items")) == 0)
-        level, size = settled(met.select("cust", "want").distinct().groupBy(F.col("want").alias("items")).agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= min_support)), size + 1
-        out = out.union(level)
-    return out
+    return tx.sparkSession.createDataFrame([(list(k), n) for k, n in _item_sets(_dealt(tx), min_support, max_len).items()], "items array<string>, support long")
 
 
 def _mapped(tx: DataFrame, large: DataFrame) -> DataFrame:
@@ -66,9 +202,29 @@ def slid(tx: DataFrame, window: int) -> DataFrame:
 
 
 def _sequences(tx: DataFrame, min_support: int, max_len: int | None, max_items: int | None, gaps: tuple[int, int] | None, window: int = 0, up: DataFrame | None = None) -> DataFrame:
-    """Level by level: (cust, seq, place, day, last_day) of each frequent sequence's ends; the earliest end is
-    enough without gaps, all ends are kept with them."""
-    tx = settled(slid(tx, window) if window else tx.withColumn("last_day", F.col("day")))
+    """Level by level.  Only the frequent sequences of each level come to the driver, and the next level is counted
+    from the transactions again: the ends of all sequences in all customers would be many times the input."""
+    if window:
+        return _sliding_sequences(tx, min_support, max_len, max_items, gaps, window, up)
+    rows = _dealt(tx)
+    large = _item_sets(rows, min_support, max_items)
+    if up is not None:
+        above = {(r.child, r.ancestor) for r in up.collect()}
+        large = {k: n for k, n in large.items() if not any((x, y) in above for x in k for y in k)}
+    names = sorted(large)
+    level, out = {(k,): large[name] for k, name in enumerate(names)}, []
+    while level:
+        out += [(["+".join(names[k]) for k in seq], len(seq), n) for seq, n in level.items()]
+        if len(out[-1][0]) == max_len:
+            break
+        level = {seq: n for seq, n in _extensions(rows, names, list(level), gaps).items() if n >= min_support}
+    return tx.sparkSession.createDataFrame(out, "seq array<string>, length int, support long")
+
+
+def _sliding_sequences(tx: DataFrame, min_support: int, max_len: int | None, max_items: int | None, gaps: tuple[int, int] | None, window: int, up: DataFrame | None) -> DataFrame:
+    """The same where an element may span several transactions: (cust, seq, place, day, last_day) of each frequent
+    sequence's ends; the earliest end is enough without gaps, all ends are kept with them."""
+    tx = settled(slid(tx, window))
     large = large_itemsets(tx, min_support, max_items)
     if up is not None:
         both = up.select(F.col("child").alias("x"), F.col("ancestor").alias("y"))
@@ -159,25 +315,53 @@ def next_length(n: int, hit: float) -> int:
     return n + 1 + sum(hit >= step for step in (0.666, 0.75, 0.8, 0.85))
 
 
+def _grown(base: set[tuple[int, ...]]) -> set[tuple[int, ...]]:
+    """Sequences one longer than those of ``base``, all of whose parts are in it."""
+    heads: dict[tuple[int, ...], list[int]] = {}
+    for *head, last in base:
+        heads.setdefault(tuple(head), []).append(last)
+    pairs = ((*head, a, b) for head, ends in heads.items() for a in ends for b in ends)
+    return {seq for seq in pairs if all(seq[:i] + seq[i + 1 :] in base for i in range(len(seq)))}
+
+
+def _inside(small: tuple[frozenset, ...], large: tuple[frozenset, ...]) -> bool:
+    """Whether the item sets of ``small`` are inside those of ``large``, in order."""
+    rest = iter(large)
+    return all(any(a <= b for b in rest) for a in small)
+
+
 def sequences_some(tx: DataFrame, min_support: int, max_items: int | None = None) -> DataFrame:
     """(seq, length, support): the maximal frequent sequences.  On the way up some lengths are skipped, the
     more the larger the share of frequent candidates was; candidates then grow from candidates.  On the way
-    down the skipped lengths are counted, without what a longer frequent sequence holds."""
-    customers = _customers(tx, min_support, max_items)
-    counted, cands = {1: _singles(customers, min_support)}, {}
-    wanted, n, base = 2, 1, counted[1].select("seq")
-    while True:
+    down the skipped lengths are counted, without what a longer frequent sequence holds.  Candidates are made
+    from names alone and so on the driver; a length is counted by one pass over the customers."""
+    rows = _dealt(tx)
+    large = _item_sets(rows, min_support, max_items)
+    names = sorted(large)
+
+    def count(cands: set[tuple[int, ...]]) -> dict[tuple[int, ...], int]:
+        met = _extensions(rows, names, list({c[:-1] for c in cands}))
+        return {c: met[c] for c in cands if met.get(c, 0) >= min_support}
+
+    counted, cands = {1: {(k,): large[name] for k, name in enumerate(names)}}, {}
+    wanted, n, base = 2, 1, set(counted[1])
+    while grown := _grown(base):
         n += 1
-        grown = _joined(base)
-        size = grown.count()
-        if not size:
-            break
         cands[n] = base = grown
         if n == wanted:
-            counted[n] = _count(grown, customers, min_support)
-            base = counted[n].select("seq")
-            wanted = next_length(n, base.count() / size)
-    return _backward(cands, counted, customers, min_support)
+            counted[n] = count(grown)
+            base = set(counted[n])
+            wanted = next_length(n, len(base) / len(grown))
+    sets = lambda seq: tuple(frozenset(names[k]) for k in seq)
+    top: list[tuple[tuple[int, ...], int]] = []
+    for n in sorted(cands.keys() | counted.keys(), reverse=True):
+        free = {c for c in counted.get(n, cands.get(n, ())) if not any(_inside(sets(c), sets(t)) for t, _ in top)}
+        own = {c: counted[n][c] for c in free} if n in counted else count(free)
+        for c in sorted(own, key=lambda c: -sum(len(names[k]) for k in c)):
+            if not any(_inside(sets(c), sets(t)) for t, _ in top):
+                top.append((c, own[c]))
+    found = [(["+".join(names[k]) for k in seq], len(seq), n) for seq, n in top]
+    return tx.sparkSession.createDataFrame(found, "seq array<string>, length int, support long")
 
 
 def sequences_dynamic(tx: DataFrame, min_support: int, step: int = 2, max_items: int | None = None) -> DataFrame:

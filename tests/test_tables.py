@@ -5,13 +5,14 @@ from pathlib import Path
 
 import duckdb
 import pyarrow as pa
+import pytest
 
 from mdlseq.operators import baselines
 from mdlseq.plans import catalog
 from mdlseq.plans.lineage import settled
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "benchmark", "conversations")
-SMALL = "/root/testdata/sf0.001"
+SMALL, MIDDLE = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
 
 
 def rows(found) -> list[tuple]:
@@ -59,3 +60,16 @@ def test_sequences_write_no_more_than_the_transactions(spark, tmp_path):
     gaps = baselines.generalised_sequences(tx, 20, 3, 6, max_len=2, max_items=1)
     assert {r.support for r in gaps.collect()} == {30} and gaps.count() == 8 + 8**2
     assert sum(f.stat().st_size for f in folder.rglob("*") if f.is_file()) - before < 4 * before + 100_000
+
+
+MOVED = (
+    "attributes_planted", "decoded_pair", "due_planted", "every_other_week", "example_candidate_trace", "example_candidates",
+    "example_costs", "example_growth", "example_intervals", "example_membership", "example_pattern", "example_ratios",
+)
+
+
+@pytest.mark.parametrize("name", MOVED)
+def test_experiments_read_the_events(spark, name):
+    """Their rows come from the given events, and are those of the SQL."""
+    assert compare(spark, name, MIDDLE)
+    assert "events" in catalog.ORACLES[name] and "VALUES ('" not in catalog.ORACLES[name]

@@ -21,8 +21,8 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies (five-word shingles, similarity of 0.8 or more) the document of the
-    smallest id stays, rows without an id last.  Rows of one id and one text are one document, of which the
+    """Of each group of near copies (five-word shingles, similarity of 0.8 or more; the ring search over fingerprints,
+    then prefixes for what it leaves apart) the document of the smallest id stays, rows without an id last.  Rows of one id and one text are one document, of which the
     first row in the order of all columns stays; rows that share an id alone are compared like any others.
     Texts without words are copies of each other."""
     named = docs.withColumn("_node", F.xxhash64("doc_id", "text"))

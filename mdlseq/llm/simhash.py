@@ -348,13 +348,15 @@ def parity_bits(held: np.ndarray, width: int = PARITY) -> np.ndarray:
 
 
 def _set_facts(size: int):
-    """Arrow function: a hash of the text's shingle set, and the set's parity bits."""
+    """Arrow function: a hash of the text's shingle set, the set's parity bits, and the text's 64-bit fingerprint."""
 
-    @pandas_udf("struct<print:long,bits:binary>")
+    @pandas_udf("struct<print:long,bits:binary,ring:long>")
     def of_texts(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         for texts in batches:
-            sets = [shingle_set(t, size) for t in texts]
-            yield pd.DataFrame({"print": [_print_of(s) for s in sets], "bits": [parity_bits(s).tobytes() for s in sets]})
+            hashes = [hash_shingles(t, size) for t in texts]
+            sets = [np.unique(h.ravel()) for h in hashes]
+            ring = [int(fingerprint(h).view(np.int64)[0]) for h in hashes]
+            yield pd.DataFrame({"print": [_print_of(s) for s in sets], "bits": [parity_bits(s).tobytes() for s in sets], "ring": ring})
 
     return of_texts
 
@@ -445,9 +447,9 @@ def _cross_pairs(similarity: float, leaders: int, small: int = 64, block: int =
                     for _ in range(leaders):
                         head = np.unique(which[rows], return_index=True)[1]
                         lead = rows[head][np.searchsorted(which[rows[head]], which[rows])]
-                        near = may(lead, rows) & (lead != rows)
+                        near = may(lead, rows)
                         yield pairs(lead[near], rows[near])
-                        rows = rows[~near & (lead != rows)]
+                        rows = rows[~near & (roots[lead] != roots[rows])]
                         if not len(rows):
                             break
                 continue
@@ -489,16 +491,29 @@ def _verified(pairs: DataFrame, held: DataFrame, size: int, similarity: float) -
     return pairs.join(one, "a").join(two, "b").where(near("text_a", "text_b")).select("a", "b")
 
 
-def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5, similarity: float = 0.8) -> DataFrame:
+def ring_pairs(nodes: DataFrame, limit: int, segments: int) -> DataFrame:
+    """Pairs (a, b) of ``print`` for ``nodes(print, ring)``: of the sets of one fingerprint ``ring`` each with the
+    smallest, and the smallest ones of two fingerprints that a link of the ring search joins."""
+    leads = reliable(nodes.groupBy("ring").agg(F.min("print").alias("lead")))
+    same = nodes.join(leads, "ring").where("print <> lead").select(F.col("lead").alias("a"), F.col("print").alias("b"))
+    links = pigeonring_edges(leads.select(F.col("ring").alias("print")), limit, segments)
+    one, two = (leads.select(F.col("ring").alias(c), F.col("lead").alias(f"lead_{c}")) for c in ("a", "b"))
+    across = links.join(one, "a").join(two, "b").select(F.least("lead_a", "lead_b").alias("a"), F.greatest("lead_a", "lead_b").alias("b"))
+    return same.union(across).distinct()
+
+
+def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5, similarity: float = 0.8, limit: int = 3, segments: int = 4) -> DataFrame:
     """(``node``, ``root``) for the ids of near copies: the smallest id that each reaches.  Ids not listed
     are alone.  ``id_column`` must be a long; rows that repeat an id must repeat its text.
 
     Two texts are linked if their sets of distinct shingles of ``size`` words have Jaccard ``similarity`` or
-    more; equal sets are one node.  Every link is verified on the sets.  Candidates are complete: near sets
-    share a shingle of their prefixes, in an order that puts common shingles last.  Buckets of a shingle are
-    gone through twice: first a few sets of each lead, and every other set is compared with one of them, which
-    joins a group of copies at the cost of a pair for each; then all pairs whose sets are not in one component
-    yet.  Which shingles count as common, and who leads, decide the cost alone.
+    more; equal sets are one node.  Every link is verified on the sets.  The first candidates come from the ring
+    search over fingerprints of ``limit`` or fewer differing bits.  As fingerprints do not decide similarity, sets
+    that it has not joined go on to candidates that are complete: near sets share a shingle of their prefixes, in
+    an order that puts common shingles last.  Buckets of a shingle are gone through twice: first a few sets of
+    each lead, and every other set is compared with one of them, which joins a group of copies at the cost of a
+    pair for each; then all pairs whose sets are not in one component yet.  Which shingles count as common, and
+    who leads, decide the cost alone.
     """
     texts = docs.select(F.col(id_column).alias("id"), text.alias("text"))
     often = texts.select("text").mapInPandas(_often(size), "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n"))
@@ -507,7 +522,7 @@ def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5
     common, ranks = common[order], (len(top) - np.arange(len(top)))[order]
 
     facts = stored(texts.select("id", _set_facts(size)("text").alias("_f")).select("id", "_f.*"), "set-facts")
-    nodes = stored(facts.groupBy("print").agg(F.min("id").alias("id"), F.first("bits").alias("bits")), "set-nodes")
+    nodes = stored(facts.groupBy("print").agg(F.min("id").alias("id"), F.first("bits").alias("bits"), F.min("ring").alias("ring")), "set-nodes")
     rows = texts.select("text").mapInPandas(_prefixes(size, common, ranks, similarity), "shingle long, print long, place long")
     bucket = Window.partitionBy("shingle")
     met = rows.withColumns({"lo": F.min("print").over(bucket), "hi": F.max("print").over(bucket)}).where("lo <> hi").drop("lo", "hi")
@@ -518,10 +533,8 @@ def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5
     held = stored(texts.join(own.select("print", "id"), "id").groupBy("id", "print").agg(F.first("text").alias("text")).select("print", "text"), "set-texts")
     released(docs.sparkSession)
 
-    def linked(known: DataFrame | None, leaders: int) -> DataFrame:
-        roots = nodes.select("print", "bits", F.col("print").alias("root"))
-        if known is not None:
-            roots = nodes.join(known, F.col("print") == F.col("node"), "left").select("print", "bits", F.coalesce("root", "print").alias("root"))
+    def linked(known: DataFrame, leaders: int) -> DataFrame:
+        roots = nodes.join(known, F.col("print") == F.col("node"), "left").select("print", "bits", F.coalesce("root", "print").alias("root"))
         rooted = shared.join(roots, "print").select("shingle", "print", "place", "root", "bits")
         found = rooted.repartition("shingle").sortWithinPartitions("shingle", "print").mapInPandas(_cross_pairs(similarity, leaders), "a long, b long")
         pairs = stored(found.distinct(), "set-pairs")
@@ -530,8 +543,10 @@ def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5
         released(docs.sparkSession)
         return out
 
-    links = linked(None, 32)
-    links = links.union(linked(components(links), 0))
+    links = stored(_verified(ring_pairs(nodes, limit, segments), held, size, similarity), "ring-links")
+    released(docs.sparkSession)
+    for leaders in (32, 0):
+        links = links.union(linked(components(links), leaders))
     names = nodes.select("print", "id")
     edges = links.join(names.select(F.col("print").alias("a"), F.col("id").alias("id_a")), "a").join(names.select(F.col("print").alias("b"), F.col("id").alias("id_b")), "b")
     equal = facts.select("print", "id").join(names.withColumnRenamed("id", "least"), "print").where("id <> least").select(F.col("id").alias("a"), F.col("least").alias("b"))

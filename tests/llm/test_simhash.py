@@ -147,3 +147,16 @@ def test_near_duplicates_equal_brute_force_at_the_limit(spark):
     found = simhash.near_duplicates(spark.createDataFrame(rows, "id long, text string"), "id", F.col("text")).collect()
     assert {r.node: r.root for r in found if r.node != r.root} == plain
     assert len(plain) > 50
+
+
+def test_near_duplicates_go_through_the_ring_search(spark, monkeypatch):
+    """Without a pair from the prefixes, copies within three bits are joined all the same; equal fingerprints of
+    sets that are far apart are not."""
+    words = [f"w{i}" for i in range(400)]
+    rows = [(i, " ".join([*words[:200], f"x{i}", *words[200:]])) for i in range(4)]
+    rows += [(10 + i, " ".join(["so"] * 60 + [f"{c}{i}" for c in "abcdefgh"])) for i in range(2)]
+    prints = {i: simhash.fingerprint(simhash.hash_shingles(t, 5))[0] for i, t in rows}
+    assert prints[10] == prints[11] and all(int(prints[0] ^ prints[i]).bit_count() <= 3 for i in range(4))
+    monkeypatch.setattr(simhash, "_cross_pairs", lambda similarity, leaders: lambda frames: (f[["print", "print"]].set_axis(["a", "b"], axis=1).head(0) for f in frames))
+    found = simhash.near_duplicates(spark.createDataFrame(rows, "id long, text string"), "id", F.col("text")).collect()
+    assert {r.node: r.root for r in found if r.node != r.root} == {1: 0, 2: 0, 3: 0}

@@ -23,6 +23,8 @@ from mdlseq.llm.common import LOWER, UPPER, released, reliable, stored, table
 SEED = 42
 BLOCK = 4096
 PARITY = 256
+#: Edges whose components one task finds, in about 100 MB.
+AT_ONCE = 500_000
 _BLANKS = "".join(chr(c) for c in range(9, 14))
 _TO_SPACE = str.maketrans(UPPER + _BLANKS, LOWER + " " * len(_BLANKS))
 
@@ -143,14 +145,25 @@ def forest_of_bucket(n: int, near, block: int = BLOCK) -> tuple[np.ndarray, np.n
     return member, roots[member]
 
 
-def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
-    """(node, root): the smallest node that each node of ``edges(a, b)`` reaches.
+def _roots_at_once(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    links = np.concatenate([np.zeros((0, 2), dtype=np.int64), *(frame[["a", "b"]].to_numpy() for frame in frames)])
+    names, at = np.unique(links, return_inverse=True)
+    roots = roots_of(len(names), *at.reshape(links.shape).T)
+    member = np.nonzero(roots != np.arange(len(names)))[0]
+    yield pd.DataFrame({"node": names[member], "root": names[roots[member]]})
+
+
+def components(edges: DataFrame, rounds: int = 60, at_once: int = 0) -> DataFrame:
+    """(node, root): the smallest node that each node of ``edges(a, b)`` reaches; nodes must be longs.
 
     Large stars and small stars take turns: every node hands its larger, then its smaller neighbours to the
     smallest node it knows, until nothing moves.  The edge list never grows, no neighbourhood is gathered in
-    one place, and each round is checkpointed.
+    one place, and each round is checkpointed.  A list of up to ``at_once`` edges goes to one task instead,
+    as rounds cost the driver several jobs each, however few edges there are.
     """
     edges = reliable(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+    if at_once and edges.count() <= at_once:
+        return reliable(edges.coalesce(1).mapInPandas(_roots_at_once, "node long, root long"))
     state = None
     for _ in range(rounds):
         both = edges.union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
@@ -546,11 +559,11 @@ def near_duplicates(docs: DataFrame, id_column: str, text: Column, size: int = 5
     links = stored(_verified(ring_pairs(nodes, limit, segments), held, size, similarity), "ring-links")
     released(docs.sparkSession)
     for leaders in (32, 0):
-        links = links.union(linked(components(links), leaders))
+        links = links.union(linked(components(links, at_once=AT_ONCE), leaders))
     names = nodes.select("print", "id")
     edges = links.join(names.select(F.col("print").alias("a"), F.col("id").alias("id_a")), "a").join(names.select(F.col("print").alias("b"), F.col("id").alias("id_b")), "b")
     equal = facts.select("print", "id").join(names.withColumnRenamed("id", "least"), "print").where("id <> least").select(F.col("id").alias("a"), F.col("least").alias("b"))
-    found = components(edges.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).union(equal))
+    found = components(edges.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).union(equal), at_once=AT_ONCE)
     released(docs.sparkSession)
     return found
 

@@ -160,3 +160,30 @@ def test_near_duplicates_go_through_the_ring_search(spark, monkeypatch):
     monkeypatch.setattr(simhash, "_cross_pairs", lambda similarity, leaders: lambda frames: (f[["print", "print"]].set_axis(["a", "b"], axis=1).head(0) for f in frames))
     found = simhash.near_duplicates(spark.createDataFrame(rows, "id long, text string"), "id", F.col("text")).collect()
     assert {r.node: r.root for r in found if r.node != r.root} == {1: 0, 2: 0, 3: 0}
+
+
+def test_short_edge_lists_take_few_jobs(spark):
+    rng = np.random.default_rng(3)
+    links = [(int(a), int(b)) for a, b in rng.integers(-150, 150, (220, 2))] + [(1000 + i, 1001 + i) for i in range(40)] + [(7, 7)]
+    frame = spark.createDataFrame(links, "a long, b long")
+    context = spark.sparkContext
+    told = {}
+    for at_once in (0, len(links) - 100, simhash.AT_ONCE):
+        context.setJobGroup(f"components-{at_once}", "")
+        told[at_once] = {(r.node, r.root) for r in simhash.components(frame, at_once=at_once).collect() if r.node != r.root}
+    context._jsc.clearJobGroup()
+    assert told[0] == told[len(links) - 100] == told[simhash.AT_ONCE] and (1040, 1000) in told[0]
+    jobs = {k: len(context.statusTracker().getJobIdsForGroup(f"components-{k}")) for k in told}
+    assert jobs[simhash.AT_ONCE] <= 8 < jobs[0] <= jobs[len(links) - 100], jobs
+    assert simhash.components(frame.limit(0), at_once=simhash.AT_ONCE).count() == 0
+
+
+def test_near_copies_take_no_rounds_for_few_links(spark):
+    texts = [" ".join(f"{name}{k}" for k in range(40)) for name in "abcdefgh"]
+    rows = [(i, text + tail) for i, (text, tail) in enumerate((t, x) for t in texts for x in ("", " one", " two"))]
+    context = spark.sparkContext
+    context.setJobGroup("near-copies", "")
+    found = {(r.node, r.root) for r in simhash.near_duplicates(spark.createDataFrame(rows, "id long, text string"), "id", F.col("text")).collect() if r.node != r.root}
+    context._jsc.clearJobGroup()
+    assert found == {(i, i - i % 3) for i in range(24) if i % 3}
+    assert len(jobs := context.statusTracker().getJobIdsForGroup("near-copies")) <= 75, len(jobs)

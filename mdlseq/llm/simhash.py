@@ -23,7 +23,7 @@ from mdlseq.llm.common import LOWER, UPPER, released, reliable, stored, table
 SEED = 42
 BLOCK = 4096
 PARITY = 256
-#: Edges whose components one task finds, in about 100 MB.
+#: Edges whose components one task finds, in about 60 MB besides the edges.
 AT_ONCE = 500_000
 _BLANKS = "".join(chr(c) for c in range(9, 14))
 _TO_SPACE = str.maketrans(UPPER + _BLANKS, LOWER + " " * len(_BLANKS))
